@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ["chunk_dedup"]
+MODULES = ["chunk_dedup", "bpe", "language_id"]
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
