@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ["chunk_dedup", "bpe", "language_id"]
+MODULES = ["chunk_dedup", "bpe", "language_id", "quality", "mixing", "pii", "jaccard_join"]
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
