@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ["chunk_dedup", "bpe", "language_id", "quality", "mixing", "pii", "jaccard_join", "suffix_dedup", "multi_index"]
+MODULES = ["chunk_dedup", "bpe", "language_id", "quality", "mixing", "pii", "jaccard_join", "suffix_dedup", "multi_index", "bit_sliced"]
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
