@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 
 VOCABULARY = os.environ.get("EDGEJOIN_BPE_VOCABULARY", "/opt/tokenizers/byte_bpe_50k.tiktoken")
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-MOST_STATES = 100_000
-MOST_PIECES = 300_000
+MOST_STATES = 300_000
+MOST_PIECES = 400_000
 #: Up to so many tokens below a trie node, an open start there is dropped when none of them may follow.
 FEW = 128
 
