@@ -78,4 +78,8 @@ DIALOG = (
 
 def with_graph(view: tuple[str, str], rest: str) -> str:
     """A statement whose text may use the relations vertices and edges of a view."""
-    return f"WITH vertices AS MATERIALIZED ({view[0]}), edges AS MATERIALIZED ({view[1]}) {rest}" if not rest.lstrip().startswith("WITH ") else f"WITH vertices AS MATERIALIZED ({view[0]}), edges AS MATERIALIZED ({view[1]}), {rest.lstrip()[5:]}"
+    rest, recursive = rest.lstrip(), ""
+    if rest.startswith("WITH RECURSIVE "):
+        rest, recursive = "WITH " + rest[15:], "RECURSIVE "
+    head = f"WITH {recursive}vertices AS MATERIALIZED ({view[0]}), edges AS MATERIALIZED ({view[1]})"
+    return f"{head}, {rest[5:]}" if rest.startswith("WITH ") else f"{head} {rest}"

@@ -108,4 +108,4 @@ def replay(q: QueryGraph, g: LabeledGraph, folder: str, batches: int) -> DataFra
     query.awaitTermination()
     if query.exception() is not None:
         raise query.exception()
-    return g.spark.read.schema(schema_of(q)).parquet(f"{state}/matches")
+    return g.spark.read.schema(schema_of(q)).parquet(f"{state}/matches").select(*(f"u{v}" for v in q.vertices))
