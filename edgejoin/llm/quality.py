@@ -11,6 +11,7 @@ Grades come from `labels`: 0 where quality is 0, 1 where quality is 1 and toxic
 from __future__ import annotations
 
 import re
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -103,24 +104,28 @@ def _telling(row, value, column, width, grades, levels, once):
 
 def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float = 0.1, decay: float = 6e-3) -> OrdinalModel:
     """Maximum likelihood by Adam on all rows at once; the gaps between thresholds are exponentials, hence ordered."""
-    rows, columns, kinds, share = [], [], [], np.zeros(len(texts))
+    columns, counts = array("i"), np.zeros(len(texts), np.int64)
     known: dict[str, tuple[int, ...]] = {}
     for r, text in enumerate(texts):
         all_words = text.split()
         words = set(all_words)
         if not words:
             continue
-        share[r] = SHARED / len(words)
+        counts[r] = 4 * len(words) + 1
         for word in sorted(words):
             found = known.get(word)
             if found is None:
                 found = known[word] = features(word)
-            columns += found
+            columns.extend(found)
         columns.append(repetition(len(words), len(all_words)))
-        rows += [r] * (4 * len(words) + 1)
-        kinds += [0, 0, 1, 1] * len(words) + [2]
-    row, used, kind = np.array(rows, np.int64), np.array(columns, np.int64), np.array(kinds, np.int8)
-    value = np.where(kind == 0, ONCE, np.where(kind == 1, share[row], 1.0))
+    del known
+    used = np.frombuffer(columns, np.int32)
+    row = np.repeat(np.arange(len(texts), dtype=np.int32), counts)
+    rank = np.arange(len(row)) - np.repeat(np.cumsum(counts) - counts, counts)
+    kind = np.where(rank == counts[row] - 1, 2, rank % 4 // 2).astype(np.int8)
+    del rank
+    share = SHARED / np.maximum(1, counts // 4)
+    value = np.where(kind == 0, ONCE, np.where(kind == 1, share[row], 1.0)).astype(np.float32)
     levels = np.arange(1, GRADES)
     names, column = np.unique(used, return_inverse=True)
     row, value, column = _telling(row, value, column, len(names), grades, levels, kind == 0)
