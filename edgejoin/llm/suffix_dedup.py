@@ -22,14 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgejoin.functions.session import cut
+from edgejoin.functions.session import cut, partitions
 from edgejoin.llm.packed import shuffled
 from edgejoin.llm.text import mix, raw, span_hash, window_hash, word_bounds
 
 PASSAGE = 50
-K, SPAN = 5, 10
+K, SPAN = 5, 16
 LEAST = PASSAGE - K + 1 - 2 * (SPAN - 1) - 1 + K
-BASE = 2_000_000
+BASE = 4_000_000
 SCHEMA = "doc_id bigint, start_word int, words int, partner_doc_id bigint, partner_start_word int"
 U = np.uint64
 
@@ -85,9 +85,8 @@ def _block(batch: pa.RecordBatch) -> list[np.ndarray]:
     digest = span_of_words(words, word, until)
     ids = batch.column(0).to_numpy(zero_copy_only=False)
     owner = row[a]
-    number = np.arange(len(owner)) - np.searchsorted(owner, owner, "left")
     texts = span_of_words(words, first[:-1], first[1:])
-    return [digest, ids[owner], texts[owner], number, word - first[:-1][owner], until - word]
+    return [digest, ids[owner], texts[owner], word - first[:-1][owner], until - word]
 
 
 def span_of_words(words: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
@@ -104,20 +103,48 @@ def span_of_words(words: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.n
 
 
 def repeated_phrases(docs: DataFrame) -> DataFrame:
-    """letter, doc_id, row, number, word, words of each occurrence of a phrase that occurs more than once; row tells texts of one id apart."""
+    """letter, doc_id, row, word, words of each occurrence of a phrase that occurs more than once; row tells texts of one id apart."""
 
-    def group(digest, doc, text, number, word, words):
+    def group(digest, doc, text, word, words):
         order = np.argsort(digest, kind="stable")
         ranked = digest[order]
         new = np.ones(len(ranked), bool)
         new[1:] = ranked[1:] != ranked[:-1]
         run = np.cumsum(new) - 1
         many = order[(np.bincount(run)[run] > 1)] if len(run) else order
-        return {"letter": digest[many].view(np.int64), "doc_id": doc[many], "row": text[many].view(np.int64), "number": number[many], "word": word[many], "words": words[many]}
+        letter = (digest[many] >> U(2) | U(1)).view(np.int64)  # above 0, which ends strings
+        return {"letter": letter, "doc_id": doc[many], "row": text[many].view(np.int64), "word": word[many], "words": words[many]}
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null and text is not null")
-    rows = shuffled(source, _block, ["<u8", "<i8", "<u8", "<i4", "<i4", "<i4"], group, "letter bigint, doc_id bigint, row bigint, number int, word int, words int")
-    return rows.dropDuplicates(["letter", "doc_id", "row", "number"])
+    return shuffled(source, _block, ["<u8", "<i8", "<u8", "<i4", "i1"], group, "letter bigint, doc_id bigint, row bigint, word int, words tinyint")
+
+
+def strings_of(phrases: DataFrame) -> DataFrame:
+    """string, offset, letter, doc_id, word, words, before: phrases that follow each other in a text are one string.
+
+    A string is known by a hash of its text's id, row and first word; `before` is the letter before, 0 at the start.
+    """
+
+    def chain(table: pa.Table) -> pa.Table:
+        doc, row, letter, word, words = (np.asarray(table.column(c)) for c in ("doc_id", "row", "letter", "word", "words"))
+        order = np.lexsort((word, row, doc))
+        doc, row, letter, word, words = doc[order], row[order], letter[order], word[order], words[order].astype(np.int32)
+        once = np.ones(len(doc), bool)
+        once[1:] = (doc[1:] != doc[:-1]) | (row[1:] != row[:-1]) | (word[1:] != word[:-1])
+        doc, row, letter, word, words = doc[once], row[once], letter[once], word[once], words[once]
+        fresh = np.ones(len(doc), bool)
+        fresh[1:] = (doc[1:] != doc[:-1]) | (row[1:] != row[:-1]) | (word[1:] != word[:-1] + words[:-1] - K)
+        start = np.flatnonzero(fresh)
+        run = np.cumsum(fresh) - 1
+        name = mix(mix(doc[start].view(U)) + row[start].view(U) + word[start].astype(U) * U(0x9E3779B97F4A7C15)).view(np.int64)
+        before = np.concatenate(([0], letter[:-1]))[: len(letter)]
+        before[fresh] = 0
+        offset = np.arange(len(doc)) - start[run] if len(doc) else np.empty(0, np.int64)
+        return pa.table({"string": name[run], "offset": offset.astype(np.int32), "letter": letter, "doc_id": doc, "word": word, "words": words, "before": before})
+
+    schema = "string bigint, offset int, letter bigint, doc_id bigint, word int, words int, before bigint"
+    wide = F.lit(partitions(phrases.sparkSession))
+    return phrases.withColumn("bucket", F.pmod(F.xxhash64("doc_id"), wide).cast("int")).groupBy("bucket").applyInArrow(chain, schema)
 
 
 def numbered(rows: DataFrame, by: list[str], name: str) -> DataFrame:
@@ -145,12 +172,11 @@ def doubled(string: np.ndarray, offset: np.ndarray, letter: np.ndarray) -> np.nd
     return rank
 
 
-def suffix_ranks(text: DataFrame, base: int = BASE, buckets: int | None = None) -> DataFrame:
-    """string, offset, rank of every suffix of the strings in text (string, offset from 0 up, letter above 0).
+def suffix_ranks(text: DataFrame, base: int = BASE) -> DataFrame:
+    """string, offset, rank of every suffix of the strings in text (string and offset from 0 up, letter above 0).
 
-    Ranks order the suffixes; equal suffixes may have equal ranks or be ordered in any way.
+    Ranks order the suffixes; equal suffixes have equal ranks.
     """
-    text = cut(text)
     n, longest = text.agg(F.count("*"), F.max("offset")).first()
     if n <= base or longest == 0:
 
@@ -173,7 +199,7 @@ def suffix_ranks(text: DataFrame, base: int = BASE, buckets: int | None = None)
     ranked = below.select(F.shiftright("string", 1).alias("string"), (F.col("offset") * 3 + F.col("string") % 2 + 1).cast("int").alias("offset"), "rank")
     joined = cut(named.join(ranked, ["string", "offset"], "left"))
     full = joined.select("string", "offset", "name", "rank", F.coalesce(F.lead("rank", 1).over(ahead), F.lit(0)).alias("r1"), F.coalesce(F.lead("rank", 2).over(ahead), F.lit(0)).alias("r2"))
-    wide = int(full.sparkSession.conf.get("spark.sql.shuffle.partitions")) if buckets is None else buckets
+    wide = partitions(full.sparkSession)
     most = names.agg(F.max("name")).first()[0]
 
     def merge(table: pa.Table) -> pa.Table:
@@ -199,6 +225,15 @@ def suffix_ranks(text: DataFrame, base: int = BASE, buckets: int | None = None)
         taken = np.zeros(len(s), bool)
         taken[place[zero]] = True
         place[some] = np.flatnonzero(~taken)
+        # Equal suffixes get one rank, or the orders of classes 1 and 2 would not agree a level up.
+        at = np.empty(len(s), np.int64)
+        at[place] = np.arange(len(s))
+        x, y = at[:-1], at[1:]
+        zero_in = (kind[x] == 0) | (kind[y] == 0)
+        two_in = (kind[x] == 2) | (kind[y] == 2)
+        same = np.where(zero_in, np.where(two_in, r2[x] == r2[y], r1[x] == r1[y]), rank[x] == rank[y]) & (name[x] == name[y])
+        first = np.where(np.concatenate(([False], same))[: len(s)], 0, np.arange(len(s)))
+        place = np.maximum.accumulate(first)[place] if len(s) else place
         return pa.table({"string": s, "offset": o, "bucket": table.column("bucket"), "place": place})
 
     bucketed = full.withColumn("bucket", F.floor(F.col("name") * wide / (most + 1)).cast("int")).withColumn("rank", F.coalesce("rank", F.lit(0)))
@@ -208,13 +243,35 @@ def suffix_ranks(text: DataFrame, base: int = BASE, buckets: int | None = None)
     return merged.join(F.broadcast(before), "bucket").select("string", "offset", (F.col("before") + F.col("place") + 1).alias("rank"))
 
 
-def strings_of(phrases: DataFrame) -> DataFrame:
-    """phrases with string and offset: consecutive numbers of a document are one string."""
-    by = Window.partitionBy("doc_id", "row").orderBy("number")
-    starts = phrases.withColumn("fresh", F.when(F.col("number") - F.coalesce(F.lag("number").over(by), F.lit(-9)) == 1, 0).otherwise(1))
-    runs = starts.withColumn("run", F.sum("fresh").over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    offset = F.row_number().over(Window.partitionBy("doc_id", "row", "run").orderBy("number")) - 1
-    return runs.select("doc_id", "row", "run", offset.cast("int").alias("offset"), "letter", "word", "words")
+def neighbours(ranked: DataFrame, n: int) -> DataFrame:
+    """Pairs of suffixes that follow each other in the order of ranks, share their first letter, and not the letter before:
+    of those that do, a longer run tells. Columns of the first as they are, of the second with p_.
+
+    ranked: rank, string, offset, doc_id, word, letter, before. Ranges of ranks are sorted apart; the ends of each range are
+    rows themselves, from which the pairs across ranges come.
+    """
+    columns = ["string", "offset", "doc_id", "word", "letter", "before"]
+    kinds = dict(zip(columns, ("bigint", "int", "bigint", "int", "bigint", "bigint")))
+    wide = partitions(ranked.sparkSession)
+
+    def pairs(table: pa.Table) -> pa.Table:
+        rank, string, offset = (np.asarray(table.column(c)) for c in ("rank", "string", "offset"))
+        order = np.lexsort((offset, string, rank))
+        data = {c: np.asarray(table.column(c))[order] for c in columns}
+        a, b = np.arange(len(order) - 1), np.arange(1, len(order))
+        keep = (data["letter"][a] == data["letter"][b]) & ((data["before"][a] != data["before"][b]) | (data["before"][a] == 0))
+        a, b = np.append(a[keep], [0, len(order) - 1]), np.append(b[keep], [0, len(order) - 1])
+        end = np.append(np.zeros(keep.sum(), np.int32), [1, 2]).astype(np.int32)
+        bucket = np.asarray(table.column("bucket"))[:1]
+        return pa.table({"bucket": np.repeat(bucket, len(a)), "end": end} | {c: data[c][a] for c in columns} | {f"p_{c}": data[c][b] for c in columns})
+
+    schema = ", ".join(["bucket int, end int", *(f"{c} {k}" for c, k in kinds.items()), *(f"p_{c} {k}" for c, k in kinds.items())])
+    found = cut(ranked.withColumn("bucket", F.expr(f"cast(rank * {wide} div {n + 1} as int)")).groupBy("bucket").applyInArrow(pairs, schema))
+    ends = found.where("end > 0")  # two rows a range
+    by = Window.orderBy("bucket", "end")
+    across = ends.select("bucket", "end", *columns, *(F.lead(c).over(by).alias(f"p_{c}") for c in columns)).where("end = 2 and letter = p_letter and (before <> p_before or before = 0)")
+    chosen = [*columns, *(f"p_{c}" for c in columns)]
+    return found.where("end = 0").select(*chosen).union(across.select(*chosen))
 
 
 def passages(docs: DataFrame, least: int = LEAST, base: int = BASE) -> DataFrame:
@@ -225,21 +282,12 @@ def passages(docs: DataFrame, least: int = LEAST, base: int = BASE) -> DataFrame
     document or its own, has a row. Null, empty and short texts have no phrases; rows with a null id are left out; rows
     equal in id and text are one document; of an empty table the result is empty.
     """
-    phrases = strings_of(repeated_phrases(docs))
-    letters = cut(phrases)
-    keys = numbered(letters.select("doc_id", "row", "run").distinct(), ["doc_id", "row", "run"], "string")
-    letters = cut(letters.join(keys, ["doc_id", "row", "run"]).drop("row", "run"))
-    dense = numbered(letters.select("letter").distinct(), ["letter"], "name")
-    text = letters.join(dense, "letter").select("string", "offset", F.col("name").alias("letter"))
-    ranks = suffix_ranks(text, base)
-    known = letters.withColumn("before", F.lag("letter").over(Window.partitionBy("string").orderBy("offset")))
-    columns = ["string", "offset", "doc_id", "word", "letter", "before"]
-    ordered = numbered(ranks.join(known, ["string", "offset"]).select("rank", *columns), ["rank", "string", "offset"], "place")
-    ordered = cut(ordered.select("place", *columns))
-    previous = ordered.select((F.col("place") + 1).alias("place"), *(F.col(c).alias(f"p_{c}") for c in columns))
-    # Of a pair whose preceding letters agree as well, a longer run tells.
-    pairs = ordered.join(previous, "place").where("letter = p_letter and (before is null or p_before is null or before <> p_before)")
-    return common_runs(pairs, letters, least)
+    hashed = cut(strings_of(repeated_phrases(docs)))
+    # Small whole numbers leave room for a bit a level in the numbers of the strings below.
+    keys = numbered(hashed.select("string").distinct(), ["string"], "number")
+    letters = cut(hashed.join(keys, "string").drop("string").withColumnRenamed("number", "string"))
+    ranks = suffix_ranks(letters.select("string", "offset", "letter"), base)
+    return common_runs(neighbours(ranks.join(letters, ["string", "offset"]), letters.count()), letters, least)
 
 
 def common_runs(pairs: DataFrame, letters: DataFrame, least: int) -> DataFrame:
