@@ -218,16 +218,17 @@ class Utf8Stream:
 
 
 class ByteBpe:
-    def __init__(self, path: str, pattern: str = PATTERN):
+    def __init__(self, path: str, pattern: str = PATTERN, most_states: int = MOST_STATES, most_pieces: int = MOST_PIECES):
         with open(path, "rb") as lines:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-        self.machine = Transducer(ranks)
+        self.machine = Transducer(ranks, most_states)
+        self.most_pieces = most_pieces
         self.split = regex.compile(pattern).findall
         self.pieces: dict[str, tuple[int, ...]] = {}
 
     def encode_into(self, text: str, out: array) -> None:
         pieces = self.pieces
-        if len(pieces) > MOST_PIECES:
+        if len(pieces) > self.most_pieces:
             pieces.clear()
         encode = self.machine.encode
         for piece in self.split(text):
@@ -252,8 +253,8 @@ class ByteBpe:
 
 
 @lru_cache(maxsize=2)
-def codec(path: str = VOCABULARY) -> ByteBpe:
-    return ByteBpe(path)
+def codec(path: str = VOCABULARY, most_states: int = MOST_STATES, most_pieces: int = MOST_PIECES) -> ByteBpe:
+    return ByteBpe(path, PATTERN, most_states, most_pieces)
 
 
 def _encoded(texts: list[str | None], bpe: ByteBpe) -> tuple[pa.Array, pa.Array, pa.Array]:
@@ -271,7 +272,7 @@ def _encoded(texts: list[str | None], bpe: ByteBpe) -> tuple[pa.Array, pa.Array,
     return pc.if_else(absent, pa.scalar(None, pa.list_(pa.int32())), lists), pc.if_else(absent, None, counts), pa.array(same, pa.bool_())
 
 
-def encode(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), vocabulary: str = VOCABULARY) -> DataFrame:
+def encode(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), vocabulary: str = VOCABULARY, most_states: int = MOST_STATES, most_pieces: int = MOST_PIECES) -> DataFrame:
     """The kept columns with n_tokens, tokens and round_trip (decoding gives the text back) of each row of docs.
 
     Every row gives one row, repeated rows and null keys too. A null text has null tokens, an empty one none. Column names
@@ -283,7 +284,7 @@ def encode(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), vocabulary: str
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.select(*keep).schema), "n_tokens int, tokens array<int>, round_trip boolean"])
 
     def run(batches):
-        bpe = codec(vocabulary)
+        bpe = codec(vocabulary, most_states, most_pieces)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
@@ -310,7 +311,8 @@ def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return encode(docs, tuple(c for c in docs.columns if c != "text"))
+    # Workers of a pipeline hold what earlier stages left in their JVM and caches: fewer states, the same tokens.
+    return encode(docs, tuple(c for c in docs.columns if c != "text"), VOCABULARY, 120_000, 150_000)
 
 
 QUERIES = {"op4_byte_bpe": op4_byte_bpe}

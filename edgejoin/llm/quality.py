@@ -26,7 +26,7 @@ KEEP_PROBABILITY = 0.5
 WIDTH = 1 << 18
 TRAIN_ROWS = 4000
 ROUNDS = 200
-MOST_WORDS = 300_000
+MOST_WORDS = 100_000
 #: Features in fewer training documents, or whose share differs by fewer standard errors between grades, have weight 0.
 RARE, TELLING = 5, 4.0
 #: Words and beginnings in a larger share of the training documents say how long a text is, and have weight 0.
