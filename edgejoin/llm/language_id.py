@@ -3,6 +3,8 @@
 For each language a suffix automaton holds every substring of a training text of that language. A document is parsed
 against it into the longest phrases that occur in the training text; the fewer phrases, the closer the language. Phrases
 times the logarithm of the training length over the document's length estimate the cross entropy in bits a character.
+Training texts may differ in length. A letter that a text lacks costs in every language what a phrase of the longest text
+does, so that a short text gains nothing by the letters it lacks; among texts of one length this is the plain estimate.
 
 Case is folded, and what lies between letters counts as one space, so that markup and digits have no language. A batch
 is parsed in step: texts are cut in blocks of `block` characters, each parsed on its own (the last phrase of a
@@ -104,6 +106,10 @@ class CrossParser:
 
     def phrases(self, texts: list[str], block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
         """Phrase counts (text, language), and the number of characters of each text as parsed."""
+        return self.parsed(texts, block)[::2]
+
+    def parsed(self, texts: list[str], block: int = BLOCK) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Phrase counts, costs in bits (both text, language), and the number of characters of each text as parsed."""
         codes, lengths = letters(texts)
         codes = self.code[codes]
         total = np.zeros((len(texts), len(self.tables)), np.int64)
@@ -111,7 +117,7 @@ class CrossParser:
         n = -(-lengths // block)
         row = np.repeat(np.arange(len(texts)), n)
         if not len(row):
-            return total, lengths
+            return total, total.astype(float), lengths
         rank = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
         start = (ends - lengths)[row] + rank * block
         size = np.minimum(block, ends[row] - start)
@@ -130,7 +136,12 @@ class CrossParser:
                 state[:k] = np.where(fails, root.take(c), to)
         for i, count in enumerate(counts):
             total[:, i] = np.bincount(row, weights=count, minlength=len(texts)).astype(np.int64)
-        return total, lengths
+        bits = total * self.bits
+        longest = self.bits.max()
+        for i in np.flatnonzero(self.bits < longest).tolist():  # a character without an arc from the root is a phrase of its own
+            lacks = np.concatenate(([0], np.cumsum(roots[i].take(codes) == 0)))
+            bits[:, i] += (lacks[ends] - lacks[ends - lengths]) * (longest - self.bits[i])
+        return total, bits, lengths
 
 
 def points(text: str) -> np.ndarray:
@@ -144,7 +155,7 @@ def parser(training: tuple[tuple[str, str], ...]) -> CrossParser:
 
 def training_texts(docs: DataFrame, label: str = "lang", chars: int = TRAIN_CHARS, most_docs: int = TRAIN_DOCS) -> tuple[tuple[str, str], ...]:
     """Language and training text: whole labelled documents in the order of a hash of their ids, at most `most_docs` a language,
-    until there are `chars` characters; all languages are then cut to the shortest, so that none has more to match.
+    cut to `chars` characters. No language bounds another's text.
 
     `chars` and `most_docs` bound what is fetched. Per language, the rows of the smallest hashes are found by a partial
     minimum for each of 4 * most_docs hash classes, so that no task sorts a language.
@@ -163,9 +174,8 @@ def training_texts(docs: DataFrame, label: str = "lang", chars: int = TRAIN_CHAR
         lang, h = wanted[r[0]]
         found.setdefault(lang, {}).setdefault(h, r[1])
     texts = {lang: " ".join(rows[h] for h in sorted(rows)).lower() for lang, rows in found.items()}
-    texts = {lang: t for lang, t in texts.items() if any(map(str.isalpha, t))}
-    shortest = min([chars, *map(len, texts.values())]) if texts else 0
-    return tuple((lang, texts[lang][:shortest]) for lang in sorted(texts))
+    texts = {lang: t[:chars] for lang, t in texts.items()}
+    return tuple((lang, texts[lang]) for lang in sorted(texts) if any(map(str.isalpha, texts[lang])))
 
 
 def identify(docs: DataFrame, training: tuple[tuple[str, str], ...], block: int = BLOCK) -> DataFrame:
@@ -184,8 +194,8 @@ def identify(docs: DataFrame, training: tuple[tuple[str, str], ...], block: int
                 blank = [None] * len(texts)
                 rows = [blank, [0] * len(texts), n, blank, blank, blank]
             else:
-                count, n = model.phrases(texts, block)
-                score = count * model.bits / np.maximum(n, 1)[:, None]
+                count, bits, n = model.parsed(texts, block)
+                score = bits / np.maximum(n, 1)[:, None]
                 order = np.argsort(score, axis=1, kind="stable")
                 at, empty = np.arange(len(n)), n == 0
                 best, second = order[:, 0], order[:, min(1, len(model.languages) - 1)]

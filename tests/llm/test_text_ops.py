@@ -212,6 +212,16 @@ def test_language_accuracy_on_held_out_rows(spark, sf):
     assert sum(found[i] == x for i, x in truth.items()) / len(truth) > 0.95
 
 
+def test_a_tiny_language_changes_no_other(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang")
+    tiny = spark.createDataFrame([(-1, "wola mezu kipa", "xx"), (-2, "q", "yy")], "doc_id long, text string, lang string")
+    plain, training = language_id.training_texts(docs), language_id.training_texts(docs.union(tiny))
+    assert [x for x in training if x[0] not in ("xx", "yy")] == list(plain)
+    found = {r.doc_id: r.language for r in language_id.identify(docs.union(tiny), training).collect()}
+    alone = {r.doc_id: r.language for r in language_id.identify(docs, plain).collect()}
+    assert {i: found[i] for i in alone} == alone and found[-1] == "xx"
+
+
 def test_ordinal_model_on_held_out_texts():
     rng = random.Random(11)
     make = {2: lambda: prose(rng, 60), 1: lambda: prose(rng, 50) + " idiotic scumbag " + prose(rng, 10), 0: lambda: " ".join(x.upper() + "!!" for x in prose(rng, 60).split())}
