@@ -73,9 +73,12 @@ def _block(smallest: int, bits: int, largest: int):
         data, offsets = raw(batch.column(1))
         row, start, end = cut_points(data, offsets, smallest, bits, largest)
         view, digest = memoryview(np.ascontiguousarray(data)), xxhash.xxh3_128_digest
-        both = np.frombuffer(b"".join([digest(view[a:b]) for a, b in zip(start.tolist(), end.tolist())]), dtype="<u8").reshape(-1, 2)
         ids = batch.column(0).to_numpy(zero_copy_only=False)
         number = np.arange(len(row)) - np.searchsorted(row, row, "left")
+        # A short closing chunk has the digest of itself with the chunk before it; the seed keeps that from being any chunk's own.
+        ending = (end - start < smallest) & (number > 0)
+        since = np.where(ending, np.append(0, start[:-1])[: len(start)], start)
+        both = np.frombuffer(b"".join([digest(view[a:b], seed) for a, b, seed in zip(since.tolist(), end.tolist(), ending.tolist())]), dtype="<u8").reshape(-1, 2)
         return [both[:, 0], both[:, 1], ids[row], number, start - offsets[row], end - start]
 
     return block
@@ -87,7 +90,8 @@ def repeated_chunks(docs: DataFrame, smallest: int = SMALLEST, bits: int = BITS,
     docs: doc_id, text; other columns are not read. Rows: doc_id, chunk_no, start and length in bytes of UTF-8, the
     keeper's doc_id and chunk_no, and the number of occurrences. A null or empty text has no chunks; a row with a null
     doc_id is left out; repeated rows count as copies of each other; of an empty table the result is empty. The end of a
-    text closes its last chunk, however short: one under `smallest` bytes repeats only with an equal ending.
+    text closes its last chunk, however short. One under `smallest` bytes repeats where it is the whole text in both places,
+    or where the chunks before it are equal too: its cut is not one of content, and a lone "." at two ends is no passage.
     """
 
     def group(a, b, doc, number, start, length):
@@ -98,7 +102,7 @@ def repeated_chunks(docs: DataFrame, smallest: int = SMALLEST, bits: int = BITS,
         head = np.flatnonzero(new)
         run = np.cumsum(new) - 1
         copies = np.diff(np.append(head, len(x)))
-        keep = (copies[run] > 1) & (length[order] >= smallest)
+        keep = copies[run] > 1
         pick, keeper = order[keep], order[head[run[keep]]]
         return {
             "doc_id": doc[pick], "chunk_no": number[pick], "start": start[pick], "length": length[pick],

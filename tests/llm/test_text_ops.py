@@ -51,6 +51,27 @@ def test_chunks_repeat_exactly(spark):
         assert texts[r.doc_id][r.start : r.start + r.length] in texts[r.keeper_doc_id]
 
 
+def test_short_texts_and_the_ends_of_copies_repeat(spark):
+    rng = random.Random(21)
+    docs = [(i, prose(rng, 150 + i)) for i in range(30)]
+    docs += [(100 + i, t) for i, t in docs[:20]] + [(200, "a short text"), (201, "a short text"), (202, "."), (203, docs[25][1] + "."), (204, prose(rng, 90) + "."), (205, "another")]
+    chunks = {}
+    for i, t in docs:
+        data = np.frombuffer(t.encode(), np.uint8)
+        _, start, end = chunk_dedup.cut_points(data, np.array([0, len(data)]))
+        before = None
+        for k, (a, b) in enumerate(zip(start.tolist(), end.tolist())):
+            chunk = t.encode()[a:b]
+            chunks.setdefault((chunk, (k > 0, before) if b - a < chunk_dedup.SMALLEST else None), []).append((i, k, a, b - a))
+            before = chunk
+    want = {(*x, *v[0][:2], len(v)) for v in map(sorted, chunks.values()) if len(v) > 1 for x in v}
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    assert {tuple(r) for r in chunk_dedup.repeated_chunks(df).collect()} == want
+    assert {x[0] for x in want if x[3] < chunk_dedup.SMALLEST} >= {200, 201} and sum(x[3] < chunk_dedup.SMALLEST for x in want) > 10
+    rest = {r.doc_id: r.text for r in chunk_dedup.without_repeats(df).collect()}
+    assert all(rest[100 + i] == "" for i in range(20)) and rest[201] == "" and all(rest[i] == t for i, t in docs if i < 30 or i in (200, 202, 204, 205))
+
+
 def test_gear_is_the_rolling_hash():
     data = np.random.default_rng(0).integers(0, 256, 200, dtype=np.uint8)
     h, rolled = 0, []
