@@ -1,10 +1,12 @@
 """Personal data by a semi-Markov conditional random field.
 
-A text's islands, the longest runs of words with a digit or an at sign, are cut into atoms: runs of letters and digits, runs
+A text's islands are the longest runs of words with a digit or an at sign, of the letter groups that may follow an IBAN's
+head, and of values that a key word and a sign announce. They are cut into atoms: runs of letters and digits, runs
 of white space, single other characters. A segmentation of an island puts every atom outside (score 0) or in a segment of
 up to `MOST_ATOMS` atoms with a type; a segment scores by features of the whole span, which see both boundaries. Dynamic
 programming finds the segmentation of the highest total, so boundaries and types are chosen together. What lies between
-islands has no digit and no at sign and cannot be part of a segment, so leaving it out changes nothing.
+islands fits no shape: only an IBAN reaches over words without a digit, and only an announced value needs neither digit nor
+at sign. Features see the text around an island, but no segment leaves it.
 
 Weights maximise the conditional likelihood of islands made by `examples`, with decoys such as versions, amounts, dates and
 plain numbers; they are trained where they are first needed and depend on nothing but this module.
@@ -31,6 +33,12 @@ _ISLAND = re.compile(r"(?<!\S)[^\s\d@]*+[\d@]\S*+(?:[^\S\n]++[^\s\d@]*+[\d@]\S*+
 _ATOM = re.compile(r"[^\W_]+|\s+|[\W_]", re.UNICODE)
 _TRIGGER = re.compile(r"[\d@]")
 _CONTEXT = re.compile(r"(password|passwd|pwd|secret|token|api_?key|apikey|auth|credential|private)\w*[\"']?\s*[=:]?\s*[\"']?$", re.I)
+#: What announces a value without a digit: a key word by itself or before an underscore, and a sign, on one line.
+_KEYED = re.compile(r"(?:passw(?:or)?d|pwd|secret|token|api_?key|auth|credentials?|private_?key)(?:_\w*)?[\"']?[^\S\n]*[=:][^\S\n]*[\"']?$", re.I)
+_SIGN = re.compile(r"[=:][^\S\n]*[\"']?(?=[^\s=:\"'])")
+_HEAD = re.compile(r"[A-Z]{2}\d{2}")
+_REST = re.compile(r"\S*")
+_WINDOW = 32
 _SHAPES = {
     "email": re.compile(r"[\w.+%-]+@[^\W_](?:[\w-]*[^\W_])?(?:\.[^\W_](?:[\w-]*[^\W_])?)*\.[^\W\d_]{2,24}"),
     "phone": re.compile(r"(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)[ .-]?|\d{2,4}[ .-])\d{3,4}[ .-]\d{3,4}"),
@@ -56,6 +64,37 @@ def luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+def iban_sum(span: str) -> bool:
+    """Whether the check digits hold: the head moved to the end and letters read as 10 to 35, the remainder by 97 is 1."""
+    code = span.replace(" ", "")
+    return int("".join(str(int(c, 36)) for c in code[4:] + code[:4])) % 97 == 1
+
+
+def announced(text: str, start: int) -> bool:
+    return text[max(0, start - _WINDOW) : start].rstrip(" \t\"'")[-1:] in ("=", ":") and _KEYED.search(text, max(0, start - _WINDOW), start) is not None
+
+
+def islands(text: str) -> list[tuple[int, int]]:
+    """Start and end of the parts of a text that are searched, in their order; none touch on one line."""
+    spans = []
+    for island in _ISLAND.finditer(text):
+        start, end = island.span()
+        for head in _HEAD.finditer(text, start, end):
+            whole = _SHAPES["iban"].match(text, head.start())
+            if whole and whole.end() > end:
+                end = _REST.match(text, whole.end()).end()
+        spans.append((start, end))
+    spans += [(m.end(), _REST.match(text, m.end()).end()) for m in _SIGN.finditer(text) if announced(text, m.end())]
+    out: list[tuple[int, int]] = []
+    for start, end in sorted(spans):
+        gap = text[out[-1][1] : start] if out else "\n"
+        if not gap or gap.isspace() and "\n" not in gap:
+            out[-1] = out[-1][0], max(out[-1][1], end)
+        else:
+            out.append((start, end))
+    return out
+
+
 def span_features(text: str, start: int, end: int) -> tuple[str, ...]:
     """Names of the features of a candidate segment; none if no shape holds, and then it cannot be a segment."""
     span = text[start:end]
@@ -68,8 +107,16 @@ def span_features(text: str, start: int, end: int) -> tuple[str, ...]:
                 found.append("card issuer")
     if not found:
         return ()
+    bare = not _TRIGGER.search(span)
+    if bare and not announced(text, start):
+        return ()
+    if "iban" in found:
+        found.append("iban sum" if span.isascii() and iban_sum(span) else "iban no sum")
+        found.append("iban letters" if any(c.isalpha() for c in span[4:]) else "iban digits")
+        if re.search(r"[A-Z]\W*[A-Z]{4}(?![A-Z])", span[4:]):
+            found.append("iban words")
     before, after = text[start - 1 : start], text[end : end + 1]
-    keyed = bool(_CONTEXT.search(text[max(0, start - 32) : start]))
+    keyed = bool(_CONTEXT.search(text[max(0, start - _WINDOW) : start]))
     if found == ["word"] and not keyed:
         return ()
     if before and (before.isalnum() or before in "._+@-/" and "email" not in found):
@@ -79,6 +126,10 @@ def span_features(text: str, start: int, end: int) -> tuple[str, ...]:
     if after and after in " -" and text[end + 1 : end + 2].isdigit():
         found.append("number right")
     found.append("keyed" if keyed else "not keyed")
+    if "word" in found and keyed:
+        end_of = "ends" if not after.strip() or after in "\"'" else "goes on" if after in "!?$&*~^" else "stops"
+        code = after in ("(", "[", ".") or any(c in "()[]{}<>.,;$" for c in span)
+        found.append(f"{'bare' if bare else 'mixed'} {'code' if bare and code else 'word'} {end_of}")
     if before in ("\"", "'") and after == before:
         found.append("quoted")
     found.append(f"digits {int(4 * sum(c.isdigit() for c in span) / len(span))}")
@@ -91,13 +142,14 @@ def candidates(text: str, atoms: list[tuple[int, int]]) -> list[tuple[int, int,
     out = []
     kinds = [0 if text[a].isspace() else 1 if text[a].isalnum() else 2 for a, _ in atoms]
     for i, (start, _) in enumerate(atoms):
+        bare = announced(text, start)
         if kinds[i] == 0 or kinds[i] == 2 and text[start] not in "+(._%-":
             continue
         for j in range(i + 1, min(len(atoms), i + MOST_ATOMS) + 1):
             end = atoms[j - 1][1]
             if end - start > MOST_CHARS:
                 break
-            if kinds[j - 1] == 0 or kinds[j - 1] == 2 and text[end - 1] not in "=_-" or end - start < 6 or not _TRIGGER.search(text, start, end):
+            if kinds[j - 1] == 0 or kinds[j - 1] == 2 and text[end - 1] not in "=_-" or end - start < 6 or not bare and not _TRIGGER.search(text, start, end):
                 continue
             found = span_features(text, start, end)
             if found:
@@ -109,6 +161,10 @@ def _random_text(rng: random.Random, n: int) -> str:
     return "".join(rng.choice("abcdefghijklmnopqrstuvwxyzéüñ") for _ in range(n))
 
 
+def _capitals(rng: random.Random, n: int) -> str:
+    return "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(n))
+
+
 def _entity(rng: random.Random, kind: str) -> tuple[str, str, str]:
     """What stands before, the entity, and what stands after."""
     d = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
@@ -127,10 +183,12 @@ def _entity(rng: random.Random, kind: str) -> tuple[str, str, str]:
     if kind == "SSN":
         return "", f"{rng.randint(100, 665)}-{rng.randint(10, 99)}-{rng.randint(1000, 9999)}", ""
     if kind == "IBAN":
-        body = d(rng.choice([14, 18, 20]))
-        return "", rng.choice(["DE", "FR", "GB", "ES"]) + d(2) + body, ""
+        land, bank, body = rng.choice(["DE", "FR", "GB", "ES", "NL"]), _capitals(rng, 4) if rng.random() < 0.4 else "", d(rng.choice([10, 14, 18, 20]))
+        digits = next(c for c in (f"{k:02d}" for k in range(2, 99)) if iban_sum(land + c + bank + body)) if rng.random() < 0.5 else d(2)
+        code = land + digits + (bank or d(4)) + body
+        return "", " ".join(code[k : k + 4] for k in range(0, len(code), 4)) if rng.random() < 0.5 else code, ""
     h = lambda n: "".join(rng.choice("0123456789abcdef") for _ in range(n - 2)) + rng.choice("abcdef") + d(1)
-    made = rng.randint(0, 4)
+    made = rng.randint(0, 6)
     if made == 0:
         return rng.choice(["", "key "]), "AKIA" + "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789") for _ in range(15)) + d(1), ""
     if made == 1:
@@ -139,7 +197,11 @@ def _entity(rng: random.Random, kind: str) -> tuple[str, str, str]:
         return rng.choice(["api_key = \"", "token: \"", "\""]), h(40), "\""
     if made == 3:
         return "", rng.choice(["sk-", "ghp_", "pk_"]) + "".join(rng.choice("abcdefABCDEF0123456789XYZxyz") for _ in range(28)) + d(1), ""
-    return rng.choice(["password=", "passwd: "]), w() + d(4) + "!" + w(), ""
+    if made == 4:
+        return rng.choice(["password=", "passwd: ", "password = ", "pwd : ", "secret = \""]), rng.choice([w() + d(4) + "!" + w(), w().title() + d(rng.randint(1, 3)) + rng.choice(["", "!", "!" + w()[:2]])]).ljust(6, "x"), ""
+    if made == 5:
+        return rng.choice(["password = ", "token = ", "api_key = ", "auth_token : "]), h(rng.choice([12, 18, 32])), ""
+    return rng.choice(["password=", "passwd: ", "pwd = ", "secret_key=", "token: \"", "auth="]), rng.choice([w() + w(), w() + "-" + w(), w() + "!" + w(), _capitals(rng, 8)]).ljust(6, "x"), ""
 
 
 def _decoy(rng: random.Random) -> str:
@@ -148,6 +210,7 @@ def _decoy(rng: random.Random) -> str:
         d(rng.randint(1, 6)), f"{d(1)}.{d(1)}.", f"{d(1)}.{d(2)}.{d(1)}", f"v{d(1)}.{d(1)}.{d(3)}", f"20{d(2)}-{rng.randint(10, 12)}-{rng.randint(10, 28)}", f"{d(2)}:{d(2)}:{d(2)}",
         f"${d(3)}.{d(2)}", f"{d(1)},{d(3)},{d(3)}", f"{d(2)}%", f"#{d(4)}", f"{_random_text(rng, 5)}{d(2)}", f"{d(10)}", f"{d(22)}", f"{rng.randint(256, 999)}.{d(3)}.{d(3)}.{d(3)}",
         f"{d(2)}/{d(2)}/20{d(2)}", f"{d(3)}-{d(2)}", f"@{_random_text(rng, 6)}", f"{d(1)}.{d(1)}.{d(1)}.{d(1)}.{d(1)}", f"{d(4)}-{d(4)}", f"ISBN{d(9)}", f"{d(8)}",
+        f"{_capitals(rng, 2)}{d(2)} {_capitals(rng, 4)} {_capitals(rng, 4)}", f"{_capitals(rng, 2)}{d(2)} {_capitals(rng, 4)} {d(4)} {_capitals(rng, 4)}", f"token = {_random_text(rng, 6)}({d(1)})", f"token = {_random_text(rng, 5)}.{_random_text(rng, 4)}()", f"secret: {_random_text(rng, 4)}.{_random_text(rng, 5)}",
     ])
 
 
@@ -170,8 +233,8 @@ def examples(n: int, seed: int = 7) -> list[tuple[str, list[tuple[int, int, str]
     return out
 
 
-def atoms_of(text: str) -> list[tuple[int, int]]:
-    return [m.span() for m in _ATOM.finditer(text)]
+def atoms_of(text: str, start: int = 0, end: int | None = None) -> list[tuple[int, int]]:
+    return [m.span() for m in _ATOM.finditer(text, start, len(text) if end is None else end)]
 
 
 class SemiCrf:
@@ -186,9 +249,9 @@ class SemiCrf:
         rows = [self.rows[f] for f in ("bias", *found) if f in self.rows]
         return [sum(column) for column in zip(*rows)] if rows else [0.0] * len(KINDS)
 
-    def best(self, text: str) -> list[tuple[int, int, str, float]]:
-        """Segments of the island's best segmentation: start, end, type, score."""
-        atoms = atoms_of(text)
+    def best(self, text: str, start: int = 0, end: int | None = None) -> list[tuple[int, int, str, float]]:
+        """Segments of the best segmentation of the island from start to end: start, end, type, score."""
+        atoms = atoms_of(text, start, end)
         ending: dict[int, list[tuple[int, float, int]]] = {}
         for i, j, found in candidates(text, atoms):
             scores = self.scores(found)
@@ -214,12 +277,12 @@ class SemiCrf:
     def find(self, text: str) -> list[tuple[int, int, str, float]]:
         """Segments of a whole text. An island's context is the text before it."""
         out = []
-        for island in _ISLAND.finditer(text):
-            base = max(0, island.start() - 40)
-            lead = text[base : island.start()]
+        for start, end in islands(text):
+            base = max(0, start - 40)
+            lead = text[base:start]
             lead = lead[max(lead.rfind("\n"), lead.rfind(" ", 0, max(0, len(lead) - 1))) + 1 :]
-            shift = island.start() - len(lead)
-            for a, b, kind, score in self.best(lead + island[0]):
+            shift = start - len(lead)
+            for a, b, kind, score in self.best(lead + text[start:end]):
                 out.append((shift + a, shift + b, kind, score))
         return out
 

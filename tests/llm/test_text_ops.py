@@ -266,6 +266,24 @@ def test_pii_on_held_out_examples():
     assert pii.masked(text, model.find(text)) == "Call [PHONE] or mail [EMAIL], v1.2.3 on 2024-10-11; password=[SECRET]"
 
 
+@pytest.mark.parametrize("text", [
+    "IBAN GB29 NWBK 6016 1331 9268 19 was paid", "to NL91 ABNA 0417 1640 00, please", "GB29NWBK60161331926819 it is", "by DE89 3704 0044 0532 0130 00\n", "IE29 AIBK 9311 5212 3456 78 PAID",
+])
+def test_pii_spaced_and_lettered_ibans(text):
+    iban = re.search(r"[A-Z]{2}\d{2}(?: ?[A-Z]{4})?[\d ]*\d", text)[0]
+    assert pii.masked(text, pii.trained().find(text)) == text.replace(iban, "[IBAN]")
+
+
+@pytest.mark.parametrize("text", ["password=correcthorse", "a db_password=correcthorse here", "pwd:swordfishes and more"])
+def test_pii_secrets_of_letters(text):
+    assert pii.masked(text, pii.trained().find(text)) == re.sub(r"[=:]\w+", lambda m: m[0][0] + "[SECRET]", text)
+
+
+@pytest.mark.parametrize("text", ["the author suggests three", "PM10 DATA FROM 2004", "token = lexer.next()", "password is required", "a token economy", "Passwords: several kinds"])
+def test_pii_plain_words_after_key_words_stay(text):
+    assert pii.trained().find(text) == []
+
+
 def test_pii_search_is_the_best_segmentation():
     model, rng = pii.trained(), random.Random(12)
     for text, _ in pii.examples(60, seed=77):
