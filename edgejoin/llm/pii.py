@@ -275,16 +275,8 @@ class SemiCrf:
         return out[::-1]
 
     def find(self, text: str) -> list[tuple[int, int, str, float]]:
-        """Segments of a whole text. An island's context is the text before it."""
-        out = []
-        for start, end in islands(text):
-            base = max(0, start - 40)
-            lead = text[base:start]
-            lead = lead[max(lead.rfind("\n"), lead.rfind(" ", 0, max(0, len(lead) - 1))) + 1 :]
-            shift = start - len(lead)
-            for a, b, kind, score in self.best(lead + text[start:end]):
-                out.append((shift + a, shift + b, kind, score))
-        return out
+        """Segments of a whole text. An island's context is the text around it."""
+        return [segment for start, end in islands(text) for segment in self.best(text, start, end)]
 
 
 @lru_cache(maxsize=1)

@@ -284,6 +284,13 @@ def test_pii_plain_words_after_key_words_stay(text):
     assert pii.trained().find(text) == []
 
 
+@pytest.mark.parametrize("key", ["password = ", "password=", "my pwd : ", "password =\t", "secret = '", "api_key = \"", "line one\nauth_token : "])
+@pytest.mark.parametrize("value", ["Hunter2!x", "correcthorse", "602ad27cf5550de1"])
+def test_pii_keys_with_spaces_round_the_sign(key, value):
+    text = f"{key}{value}{key[-1] if key[-1] in '\"' + chr(39) else ''} ok"
+    assert pii.masked(text, pii.trained().find(text)) == text.replace(value, "[SECRET]")
+
+
 def test_pii_search_is_the_best_segmentation():
     model, rng = pii.trained(), random.Random(12)
     for text, _ in pii.examples(60, seed=77):
