@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import re
 from array import array
+from bisect import bisect_right
 from functools import lru_cache
 
 import numpy as np
@@ -29,8 +30,9 @@ ROUNDS = 200
 MOST_WORDS = 100_000
 #: Features in fewer training documents, or whose share differs by fewer standard errors between grades, have weight 0.
 RARE, TELLING = 5, 4.0
-#: Words and beginnings in a larger share of the training documents say how long a text is, and have weight 0.
-COMMON = 0.1
+#: Documents are taken in so many classes by their number of distinct words. A long text has more of all words, so words and
+#: beginnings must tell grades apart among texts of one class too, and count by what they exceed the mean of their class.
+LENGTHS = 20
 #: What a word and its beginning count.
 ONCE = 4
 #: Endings and shapes count by their share of a document's words times this.
@@ -56,10 +58,11 @@ def repetition(distinct: int, total: int) -> int:
 
 
 class OrdinalModel:
-    """Weights and thresholds; `score` takes a text."""
+    """Weights, thresholds, and what each class of length adds, with the bounds of the classes; `score` takes a text."""
 
-    def __init__(self, weights: np.ndarray, thresholds: np.ndarray):
+    def __init__(self, weights: np.ndarray, thresholds: np.ndarray, bounds: np.ndarray, offsets: np.ndarray):
         self.weights, self.thresholds = weights, thresholds
+        self.bounds, self.offsets = bounds.tolist(), offsets.tolist()
         self.known: dict[str, tuple[int, int]] = {}
 
     def score(self, text: str) -> float:
@@ -77,33 +80,53 @@ class OrdinalModel:
                 x = known[word] = int(weights[a]) + int(weights[b]), int(weights[c]) + int(weights[d])
             once += x[0]
             shared += x[1]
-        return (ONCE * once + int(weights[repetition(len(words), len(all_words))]) + shared * SHARED / len(words)) / UNIT
+        return (self.offsets[bisect_right(self.bounds, len(words))] + ONCE * once + int(weights[repetition(len(words), len(all_words))]) + shared * SHARED / len(words)) / UNIT
 
     def tails(self, scores: np.ndarray) -> np.ndarray:
         """Probability of each grade from 1 up or better."""
         return 1 / (1 + np.exp(-np.clip(scores[:, None] - self.thresholds, -40, 40)))
 
 
-def _telling(row, value, column, width, grades, levels, once):
-    """The entries of features whose share of documents differs between the grades on either side of a threshold."""
+def _telling(row, value, column, width, grades, levels, once, length):
+    """The entries of features whose share of documents differs between the grades on either side of a threshold.
+
+    Those of `once` must differ among documents of equal `length` class too: observed less expected documents above the
+    threshold, added up over the classes, against their standard error.
+    """
     pair = np.unique(column * len(grades) + row)
     feature, doc = pair // len(grades), pair % len(grades)
     have = np.bincount(feature, minlength=width)
-    z = np.zeros(width)
+    z, within = np.zeros(width), np.zeros(width)
     for level in levels:
         up = grades >= level
         n = up.sum()
-        if 0 < n < len(grades):
-            above = np.bincount(feature[up[doc]], minlength=width)
-            p = have / len(grades)
-            error = np.sqrt(np.maximum(p * (1 - p), 1e-12) * (1 / n + 1 / (len(grades) - n)))
-            z = np.maximum(z, np.abs(above / n - (have - above) / (len(grades) - n)) / error)
-    kept = ((have >= RARE) & (z >= TELLING))[column] & ~(once & (have > COMMON * len(grades))[column])
-    return row[kept], value[kept], column[kept]
+        if not 0 < n < len(grades):
+            continue
+        above = np.bincount(feature[up[doc]], minlength=width)
+        p = have / len(grades)
+        error = np.sqrt(np.maximum(p * (1 - p), 1e-12) * (1 / n + 1 / (len(grades) - n)))
+        z = np.maximum(z, np.abs(above / n - (have - above) / (len(grades) - n)) / error)
+        excess, variance = np.zeros(width), np.zeros(width)
+        for c in range(length.max() + 1):
+            mine = length == c
+            size, high = mine.sum(), (up & mine).sum()
+            if size < 2:
+                continue
+            inside = mine[doc]
+            f, d = feature[inside], doc[inside]
+            with_ = np.bincount(f, minlength=width)
+            excess += np.bincount(f[up[d]], minlength=width) - with_ * (high / size)
+            variance += with_ * (size - with_) * (high * (size - high) / (size * size * (size - 1.0)))
+        within = np.maximum(within, np.abs(excess) / np.sqrt(np.maximum(variance, 1e-9)))
+    kept = ((have >= RARE) & (z >= TELLING))[column] & (~once | (within >= TELLING)[column])
+    return row[kept], value[kept], column[kept], once[kept]
 
 
 def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float = 0.1, decay: float = 6e-3) -> OrdinalModel:
-    """Maximum likelihood by Adam on all rows at once; the gaps between thresholds are exponentials, hence ordered."""
+    """Maximum likelihood by Adam on all rows at once; the gaps between thresholds are exponentials, hence ordered.
+
+    Its steps fall to 0, as common words make it swing.
+    """
     columns, counts = array("i"), np.zeros(len(texts), np.int64)
     known: dict[str, tuple[int, ...]] = {}
     for r, text in enumerate(texts):
@@ -128,14 +151,23 @@ def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float
     value = np.where(kind == 0, ONCE, np.where(kind == 1, share[row], 1.0)).astype(np.float32)
     levels = np.arange(1, GRADES)
     names, column = np.unique(used, return_inverse=True)
-    row, value, column = _telling(row, value, column, len(names), grades, levels, kind == 0)
-    w = np.zeros(len(names))
+    distinct = counts // 4
+    bounds = np.unique(np.quantile(distinct, np.arange(1, LENGTHS) / LENGTHS))
+    length = np.searchsorted(bounds, distinct, "right")
+    row, value, column, once = _telling(row, value, column, len(names), grades, levels, kind == 0, length)
+    del used, kind
+    kept, column = np.unique(column, return_inverse=True)
+    names = names[kept]
+    classes = len(bounds) + 1
+    mean = np.bincount(length[row[once]] * len(names) + column[once], weights=value[once], minlength=classes * len(names)).reshape(classes, len(names))
+    mean /= np.maximum(1, np.bincount(length, minlength=classes))[:, None]
+    w, own = np.zeros(len(names)), np.zeros(classes)
     share = np.clip([(grades >= g).mean() for g in levels], 0.01, 0.99)
     start = -np.log(share / (1 - share))
     theta = np.concatenate((start[:1], np.log(np.maximum(np.diff(start), 0.05))))
-    moments = [np.zeros_like(w), np.zeros_like(w), np.zeros_like(theta), np.zeros_like(theta)]
+    moments = [np.zeros_like(x) for x in (w, w, theta, theta, own, own)]
     for step in range(1, rounds + 1):
-        s = np.bincount(row, weights=w[column] * value, minlength=len(texts))
+        s = np.bincount(row, weights=w[column] * value, minlength=len(texts)) + (own - mean @ w)[length]
         thresholds = theta[0] + np.concatenate(([0], np.cumsum(np.exp(theta[1:]))))
         tail = 1 / (1 + np.exp(-np.clip(s[:, None] - thresholds, -40, 40)))
         full = np.column_stack((np.ones(len(s)), tail, np.zeros(len(s))))
@@ -144,21 +176,23 @@ def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float
         slope = np.column_stack((np.zeros(len(s)), tail * (1 - tail), np.zeros(len(s))))
         upper, lower = slope[at, grades], slope[at, grades + 1]
         ds = -(upper - lower) / p / len(s)
-        dw = np.bincount(column, weights=ds[row] * value, minlength=len(w)) + decay * w
+        by_length = np.bincount(length, weights=ds, minlength=classes)
+        dw = np.bincount(column, weights=ds[row] * value, minlength=len(w)) - by_length @ mean + decay * w
+        down = by_length + decay * own
         dt = np.zeros(GRADES + 1)
         np.add.at(dt, grades, upper / p / len(s))
         np.add.at(dt, grades + 1, -lower / p / len(s))
         dt = dt[1:GRADES]
         dtheta = np.concatenate(([dt.sum()], np.cumsum(dt[::-1])[::-1][1:] * np.exp(theta[1:])))
-        for x, g, m, v in ((w, dw, moments[0], moments[1]), (theta, dtheta, moments[2], moments[3])):
+        for x, g, m, v in ((w, dw, *moments[:2]), (theta, dtheta, *moments[2:4]), (own, down, *moments[4:])):
             m *= 0.9
             m += 0.1 * g
             v *= 0.99
             v += 0.01 * g * g
-            x -= rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-9)
+            x -= rate * (1 - (step - 1) / rounds) * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-9)
     weights = np.zeros(WIDTH, np.int64)
     weights[names] = np.rint(w * UNIT)
-    return OrdinalModel(weights, theta[0] + np.concatenate(([0], np.cumsum(np.exp(theta[1:])))))
+    return OrdinalModel(weights, theta[0] + np.concatenate(([0], np.cumsum(np.exp(theta[1:])))), bounds, np.rint((own - mean @ w) * UNIT))
 
 
 def graded(labels: DataFrame) -> DataFrame:
@@ -182,12 +216,12 @@ def train(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS) -> Ordinal
 
 
 @lru_cache(maxsize=2)
-def _loaded(weights: bytes, thresholds: bytes) -> OrdinalModel:
-    return OrdinalModel(np.frombuffer(weights, np.int64), np.frombuffer(thresholds, np.float64))
+def _loaded(weights: bytes, *others: bytes) -> OrdinalModel:
+    return OrdinalModel(np.frombuffer(weights, np.int64), *(np.frombuffer(x, np.float64) for x in others))
 
 
 def _scorer(model: OrdinalModel, spark: SparkSession):
-    sent = spark.sparkContext.broadcast((model.weights.tobytes(), model.thresholds.tobytes()))  # of fixed size
+    sent = spark.sparkContext.broadcast((model.weights.tobytes(), *(np.array(x, np.float64).tobytes() for x in (model.thresholds, model.bounds, model.offsets))))  # of fixed size
     return lambda: _loaded(*sent.value)
 
 

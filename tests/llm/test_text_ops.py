@@ -255,6 +255,17 @@ def test_ordinal_model_on_held_out_texts():
     assert (tails[:, 0] >= tails[:, 1]).all()
 
 
+def test_a_word_of_most_toxic_texts_counts_however_common():
+    rng = random.Random(13)
+    make = {2: lambda: prose(rng, rng.randint(30, 90)), 1: lambda: prose(rng, rng.randint(20, 60)) + " idiotren " + prose(rng, rng.randint(10, 30))}
+    make[0] = lambda: " ".join(x.upper() + "!!" for x in prose(rng, rng.randint(30, 90)).split())
+    texts, grades = zip(*[(make[g](), g) for g, n in ((0, 60), (1, 180), (2, 360)) for _ in range(n)])
+    model = quality.fit(list(texts), np.array(grades))
+    test = [(make[g](), g) for g in (0, 1, 2) for _ in range(60)]
+    keep = model.tails(np.array([model.score(t) for t, _ in test]))[:, 1] >= 0.5
+    assert np.mean([k == (g == 2) for k, (_, g) in zip(keep, test)]) > 0.95
+
+
 def test_pii_on_held_out_examples():
     model, right, wrong = pii.trained(), 0, 0
     for text, truth in pii.examples(400, seed=123):
