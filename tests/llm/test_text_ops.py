@@ -368,6 +368,17 @@ def test_multi_index_finds_all_pairs(spark):
     assert near <= want and len(near) >= 0.9 * len(want)
 
 
+def test_stray_widths_lose_no_vector(spark):
+    rng = np.random.default_rng(4)
+    x = rng.standard_normal((40, 6))
+    rows = [(i, v.tolist()) for i, v in enumerate(np.concatenate((x, x[:5] + 1e-6)))]
+    stray = [(100 + i, [1.0] * 7) for i in range(20)] + [(200, [1.0] * 5)]
+    plain, mixed = (spark.createDataFrame(r, "vec_id long, embedding array<double>") for r in (rows, rows + stray))
+    for run in (bit_sliced.top_k, multi_index.near_duplicates):
+        want = sorted(map(tuple, run(plain).collect()))
+        assert want and sorted(map(tuple, run(mixed).collect())) == want
+
+
 def test_odd_rows_and_empty_tables(spark, odd, sf):
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     empty, n = odd.limit(0), odd.count()
