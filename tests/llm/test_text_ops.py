@@ -147,6 +147,15 @@ def test_jaccard_join_is_exact(spark):
     assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
 
 
+def test_texts_of_one_id_are_each_joined(spark):
+    rng = random.Random(14)
+    w = prose(rng, 200).split()
+    cut = lambda a, b: " ".join(w[a:b])
+    # The texts of id 1 are like each other, and each is like one other document.
+    df = spark.createDataFrame([(1, cut(0, 100)), (1, cut(30, 130)), (2, cut(0, 70)), (3, cut(60, 130)), (4, prose(rng, 80))], "doc_id long, text string")
+    assert {(r.doc_a, r.doc_b) for r in jaccard_join.join(df).collect()} == {(1, 2), (1, 3)}
+
+
 @pytest.mark.parametrize("t", [0.5, 0.8])
 def test_similar_over_leaves(t):
     rng = np.random.default_rng(1)
