@@ -163,8 +163,8 @@ def equivalence_classes(q: QueryGraph) -> list[list[int]]:
 
 
 def region_search(q: QueryGraph, g: LabeledGraph) -> DataFrame:
-    """Candidate regions: from each start candidate the query's breadth-first tree is explored, each region in its own order of
-    path sizes, and classes of interchangeable leaves are combined once and permuted. Search nodes count classes as one."""
+    """Candidate regions: from each start candidate the query's breadth-first tree is explored, with one round of refinement, and
+    the common search runs in one order for all regions. Interchangeable leaves are not combined: each counts as a search node."""
     freq = _frequencies(q, g)
     start = region_start(q, freq)
     levels, order = {start: 0}, [start]
