@@ -13,8 +13,11 @@ Texts are first split by the vocabulary's pattern, at whose pieces the machine s
 from __future__ import annotations
 
 import base64
+import gc
 import os
 from array import array
+from collections.abc import Iterator
+from contextlib import contextmanager
 from functools import lru_cache
 
 import numpy as np
@@ -24,6 +27,8 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgejoin.llm.text import slices
+
 VOCABULARY = os.environ.get("EDGEJOIN_BPE_VOCABULARY", "/opt/tokenizers/byte_bpe_50k.tiktoken")
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 MOST_STATES = 300_000
@@ -65,8 +70,10 @@ class Transducer:
             if len(token) > 1 and len(parts := self.merged(token, rank)) == 2:
                 self.halves[rank] = parts[0], parts[1]
                 self.joined[parts[0], parts[1]] = rank
-        self.pair: dict[tuple[int, int], bool] = {}
-        self.hope: dict[tuple[int, int], bool] = {}
+        #: By left * vocabulary + right, and by token * trie + node.
+        self.pair: dict[int, bool] = {}
+        self.hope: dict[int, bool] = {}
+        self.wide = len(self.halves)
         self.reset()
 
     def reset(self) -> None:
@@ -101,10 +108,11 @@ class Transducer:
         Merging is undone from the seam: of the symbols that face each other there, the one made later is parted first. If
         two facing symbols make a token of lower rank than what was just parted, merging would have crossed the seam.
         """
-        found = self.pair.get((left, right))
+        key = left * self.wide + right
+        found = self.pair.get(key)
         if found is not None:
             return found
-        key, halves, joined, since = (left, right), self.halves, self.joined, 1 << 60
+        halves, joined, since = self.halves, self.joined, 1 << 60
         while found is None:
             if joined.get((left, right), since) < since:
                 found = False
@@ -130,11 +138,19 @@ class Transducer:
         below = self.below[node]
         if below is None:
             return True
-        found = self.hope.get((last, node))
+        key = last * len(self.child) + node
+        found = self.hope.get(key)
         if found is None:
             if len(self.hope) > 400_000:
                 self.hope.clear()
-            found = self.hope[last, node] = any(self.together(last, t) for t in below)
+            pair, row = self.pair, last * self.wide
+            for token in below:
+                found = pair.get(row + token)
+                if found is None:
+                    found = self.together(last, token)
+                if found:
+                    break
+            found = self.hope[key] = bool(found)
         return found
 
     def arc(self, at: int, byte: int) -> tuple[int, tuple[int, ...]]:
@@ -153,21 +169,29 @@ class Transducer:
                     best = (*path, token)
         if best is None:
             raise ValueError("the vocabulary lacks single bytes or is not closed under its merges")
+        if not after:
+            # No other start is open: all is said, and the machine is at the last token alone.
+            made = self.arcs[at][byte] = (self.known((best[-1], ((0, ()),))), best)
+            return made
         after.append((0, best))
-        n = 0
-        if after[0][1]:
-            shared = min((path for _, path in after), key=len)
-            n = next((i for i in range(len(shared)) if any(path[i] != shared[i] for _, path in after)), len(shared))
-            if n:
-                last, best = shared[n - 1], shared[:n]
-                after = [(node, path[n:]) for node, path in after]
+        n, shared = 0, after[0][1]
+        for _, path in after:
+            n = min(len(shared), len(path))
+            while shared[:n] != path[:n]:
+                n -= 1
+            shared = shared[:n]
+            if not n:
+                break
+        if n:
+            last, best = shared[n - 1], shared
+            after = [(node, path[n:]) for node, path in after]
         made = self.arcs[at][byte] = (self.known((last, tuple(after))), best if n else ())
         return made
 
     def encode(self, data: bytes) -> tuple[int, ...]:
         if len(self.state) > self.most:
             self.reset()
-        at, arcs, out = 0, self.arcs, []
+        at, arcs, out = 0, self.arcs, ()
         for byte in data:
             made = arcs[at].get(byte)
             if made is None:
@@ -175,7 +199,7 @@ class Transducer:
             at, said = made
             if said:
                 out += said
-        return (*out, *self.final[at])
+        return out + self.final[at]
 
 
 class Utf8Stream:
@@ -217,6 +241,19 @@ class Utf8Stream:
         return rest.decode("utf-8", "replace")
 
 
+class Pieces(dict):
+    """Token ids of pieces as the bytes of 32-bit integers, made when first asked for; only short pieces are kept."""
+
+    def __init__(self, machine: Transducer):
+        self.machine = machine
+
+    def __missing__(self, piece: str) -> bytes:
+        ids = array("i", self.machine.encode(piece.encode("utf-8", "surrogatepass"))).tobytes()
+        if len(piece) < 64:
+            self[piece] = ids
+        return ids
+
+
 class ByteBpe:
     def __init__(self, path: str, pattern: str = PATTERN, most_states: int = MOST_STATES, most_pieces: int = MOST_PIECES):
         with open(path, "rb") as lines:
@@ -224,32 +261,39 @@ class ByteBpe:
         self.machine = Transducer(ranks, most_states)
         self.most_pieces = most_pieces
         self.split = regex.compile(pattern).findall
-        self.pieces: dict[str, tuple[int, ...]] = {}
-
-    def encode_into(self, text: str, out: array) -> None:
-        pieces = self.pieces
-        if len(pieces) > self.most_pieces:
-            pieces.clear()
-        encode = self.machine.encode
-        for piece in self.split(text):
-            ids = pieces.get(piece)
-            if ids is None:
-                ids = encode(piece.encode("utf-8", "surrogatepass"))
-                if len(piece) < 64:
-                    pieces[piece] = ids
-            out.extend(ids)
+        self.pieces = Pieces(self.machine)
+        #: Bytes of each id; an id without a token is null.
+        self.tokens = pa.array([self.machine.tokens.get(i) for i in range(len(self.machine.halves))], pa.large_binary())
+
+    def packed(self, text: str) -> bytes:
+        """The ids of a text as the bytes of 32-bit integers."""
+        if len(self.pieces) > self.most_pieces:
+            self.pieces.clear()
+        return b"".join(map(self.pieces.__getitem__, self.split(text)))
 
     def encode(self, text: str) -> list[int]:
-        out = array("i")
-        self.encode_into(text, out)
-        return out.tolist()
+        return array("i", self.packed(text)).tolist()
+
+    def decoded(self, ids: np.ndarray, ends: np.ndarray, step: int = 1 << 16) -> Iterator[str]:
+        """The texts of ids that lie side by side, each up to its end; a text's bytes go through the stream `step` at a time."""
+        if len(ids) and not 0 <= int(ids.min()) <= int(ids.max()) < len(self.tokens):
+            raise ValueError("an id is outside the vocabulary")
+        taken = self.tokens.take(pa.array(ids))
+        if taken.null_count:
+            raise ValueError("an id has no token")
+        data = taken.buffers()[2].to_pybytes() if len(ids) else b""
+        bounds = np.frombuffer(taken.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
+        stream, start = Utf8Stream(), 0
+        for end in bounds[ends].tolist():
+            if end - start <= step:
+                yield stream.feed(data[start:end]) + stream.close()
+            else:
+                yield "".join([stream.feed(data[at : min(at + step, end)]) for at in range(start, end, step)]) + stream.close()
+            start = end
 
-    def decode(self, ids, step: int = 4096) -> str:
-        """Text of token ids, `step` ids at a time."""
-        stream, tokens, said = Utf8Stream(), self.machine.tokens, []
-        for at in range(0, len(ids), step):
-            said.append(stream.feed(b"".join([tokens[i] for i in ids[at : at + step]])))
-        return "".join(said) + stream.close()
+    def decode(self, ids, step: int = 1 << 16) -> str:
+        """Text of token ids."""
+        return next(self.decoded(np.asarray(ids, np.int32), np.array([len(ids)]), step))
 
 
 @lru_cache(maxsize=2)
@@ -257,18 +301,26 @@ def codec(path: str = VOCABULARY, most_states: int = MOST_STATES, most_pieces: i
     return ByteBpe(path, PATTERN, most_states, most_pieces)
 
 
+@contextmanager
+def uncollected():
+    """No search for reference cycles inside: states and pieces hold none, and searching their millions takes a third of the time."""
+    was = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if was:
+            gc.enable()
+
+
 def _encoded(texts: list[str | None], bpe: ByteBpe) -> tuple[pa.Array, pa.Array, pa.Array]:
-    ids, ends, same = array("i"), [0], []
-    for text in texts:
-        start = len(ids)
-        if text is not None:
-            bpe.encode_into(text, ids)
-        ends.append(len(ids))
-        same.append(None if text is None else bpe.decode(ids[start:]) == text)
-    values = pa.array(np.frombuffer(ids, dtype=np.int32) if len(ids) else np.empty(0, np.int32))
+    packed = [b"" if text is None else bpe.packed(text) for text in texts]
+    ends = np.cumsum([len(x) // 4 for x in packed])
+    values = np.frombuffer(b"".join(packed), np.int32)
+    same = [None if text is None else back == text for text, back in zip(texts, bpe.decoded(values, ends))]
     absent = pa.array([t is None for t in texts])
-    lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)
-    counts = pa.array(np.diff(np.array(ends, np.int32)))
+    lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], ends)), pa.int32()), pa.array(values))
+    counts = pa.array(np.diff(ends, prepend=0), pa.int32())
     return pc.if_else(absent, pa.scalar(None, pa.list_(pa.int32())), lists), pc.if_else(absent, None, counts), pa.array(same, pa.bool_())
 
 
@@ -284,10 +336,9 @@ def encode(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), vocabulary: str
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.select(*keep).schema), "n_tokens int, tokens array<int>, round_trip boolean"])
 
     def run(batches):
-        bpe = codec(vocabulary, most_states, most_pieces)
-        for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+        with uncollected():
+            bpe = codec(vocabulary, most_states, most_pieces)
+            for part in slices(batches, 0, 1 << 20):
                 tokens, counts, same = _encoded(part.column(0).to_pylist(), bpe)
                 yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(1, part.num_columns)), counts, tokens, same], names=[*keep, *made])
 
@@ -300,7 +351,10 @@ def decode(rows: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
     def run(batches):
         bpe = codec(vocabulary)
         for batch in batches:
-            texts = [None if ids is None else bpe.decode(ids) for ids in batch.column(1).to_pylist()]
+            lists = batch.column(1)
+            ids = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
+            ends = np.cumsum(pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))
+            texts = [text if known else None for text, known in zip(bpe.decoded(ids, ends), lists.is_valid().to_pylist())]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
     return rows.select(F.col("doc_id").cast("bigint").alias("doc_id"), "tokens").mapInArrow(run, "doc_id bigint, text string")
