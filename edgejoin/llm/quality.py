@@ -21,6 +21,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgejoin.llm.text import small_batches
+
 GRADES = 3
 KEEP_GRADE = 2
 KEEP_PROBABILITY = 0.5
@@ -93,8 +95,13 @@ def _telling(row, value, column, width, grades, levels, once, length):
     Those of `once` must differ among documents of equal `length` class too: observed less expected documents above the
     threshold, added up over the classes, against their standard error.
     """
-    pair = np.unique(column * len(grades) + row)
-    feature, doc = pair // len(grades), pair % len(grades)
+    pair = column.astype(np.int64)
+    pair *= len(grades)
+    pair += row
+    pair.sort()
+    pair = pair[np.append(True, pair[1:] != pair[:-1])[: len(pair)]]
+    feature, doc = (pair // len(grades)).astype(np.int32), (pair % len(grades)).astype(np.int32)
+    del pair
     have = np.bincount(feature, minlength=width)
     z, within = np.zeros(width), np.zeros(width)
     for level in levels:
@@ -144,13 +151,17 @@ def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float
     del known
     used = np.frombuffer(columns, np.int32)
     row = np.repeat(np.arange(len(texts), dtype=np.int32), counts)
-    rank = np.arange(len(row)) - np.repeat(np.cumsum(counts) - counts, counts)
-    kind = np.where(rank == counts[row] - 1, 2, rank % 4 // 2).astype(np.int8)
+    rank = np.arange(len(row), dtype=np.int32) - np.repeat((np.cumsum(counts) - counts).astype(np.int32), counts)
+    kind = (rank % 4 // 2).astype(np.int8)
+    kind[np.cumsum(counts)[counts > 0] - 1] = 2
     del rank
-    share = SHARED / np.maximum(1, counts // 4)
-    value = np.where(kind == 0, ONCE, np.where(kind == 1, share[row], 1.0)).astype(np.float32)
+    share = (SHARED / np.maximum(1, counts // 4)).astype(np.float32)
+    value = np.ones(len(row), np.float32)
+    value[kind == 0] = ONCE
+    value[kind == 1] = share[row[kind == 1]]
     levels = np.arange(1, GRADES)
-    names, column = np.unique(used, return_inverse=True)
+    names = np.unique(used)
+    column = np.searchsorted(names, used).astype(np.int32)
     distinct = counts // 4
     bounds = np.unique(np.quantile(distinct, np.arange(1, LENGTHS) / LENGTHS))
     length = np.searchsorted(bounds, distinct, "right")
@@ -233,6 +244,7 @@ def assess(docs: DataFrame, model: OrdinalModel | None, threshold: float = KEEP_
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     if model is None:
         return source.selectExpr("doc_id", *(f"cast(null as double) {c}" for c in ("score", "expected_grade", "tail_probability")), "true as keep")
+    small_batches(docs.sparkSession)
     load = _scorer(model, docs.sparkSession)
 
     def run(batches):
@@ -256,6 +268,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     if model is None:
         return docs
+    small_batches(spark)
     load = _scorer(model, spark)
 
     @F.pandas_udf("boolean")
