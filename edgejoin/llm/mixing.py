@@ -16,6 +16,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from edgejoin.functions.session import cut
+from edgejoin.llm.text import small_side
 
 POWER = 0.8
 UNLABELLED, GOOD, BAD = 0.6, 1.0, 0.25
@@ -42,7 +43,7 @@ def keyed(docs: DataFrame, labels: DataFrame | None) -> DataFrame:
         weight = F.lit(UNLABELLED)
     else:
         marks = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("string").alias("__id")).agg(F.min("quality").alias("__quality"))
-        out = out.join(marks, "__id", "left")
+        out = out.join(small_side(marks), "__id", "left")
         weight = F.when(F.col("__quality") >= 1, GOOD).when(F.col("__quality") < 1, BAD).otherwise(UNLABELLED)
     return out.withColumn("__key", -F.log(uniform(F.col("__id"))) / weight).drop("__quality")
 
