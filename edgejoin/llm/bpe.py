@@ -27,7 +27,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgejoin.llm.text import slices
+from edgejoin.llm.text import slices, small_batches
 
 VOCABULARY = os.environ.get("EDGEJOIN_BPE_VOCABULARY", "/opt/tokenizers/byte_bpe_50k.tiktoken")
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -335,6 +335,8 @@ def encode(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), vocabulary: str
     source = docs.select(F.col("text").cast("string").alias("__text"), *keep)
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.select(*keep).schema), "n_tokens int, tokens array<int>, round_trip boolean"])
 
+    small_batches(docs.sparkSession)
+
     def run(batches):
         with uncollected():
             bpe = codec(vocabulary, most_states, most_pieces)
@@ -366,7 +368,7 @@ def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     # Workers of a pipeline hold what earlier stages left in their JVM and caches: fewer states, the same tokens.
-    return encode(docs, tuple(c for c in docs.columns if c != "text"), VOCABULARY, 120_000, 150_000)
+    return encode(docs, tuple(c for c in docs.columns if c != "text"), VOCABULARY, 80_000, 100_000)
 
 
 QUERIES = {"op4_byte_bpe": op4_byte_bpe}
