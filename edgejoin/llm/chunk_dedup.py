@@ -14,8 +14,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgejoin.llm.packed import shuffled
-from edgejoin.llm.text import raw
+from edgejoin.llm.packed import Step, shuffled
+from edgejoin.llm.text import raw, small_batches
 
 SMALLEST, BITS, LARGEST = 64, 5, 1024
 WINDOW = 32
@@ -110,7 +110,7 @@ def repeated_chunks(docs: DataFrame, smallest: int = SMALLEST, bits: int = BITS,
         }
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null and length(text) > 0")
-    return shuffled(source, _block(smallest, bits, largest), ["<u8", "<u8", "<i8", "<i4", "<i8", "<i4"], group, SCHEMA)
+    return shuffled(source, _block(smallest, bits, largest), [Step(["<u8", "<u8", "<i8", "<i4", "<i8", "<i4"], group)], SCHEMA)
 
 
 def without_repeats(docs: DataFrame, smallest: int = SMALLEST, bits: int = BITS, largest: int = LARGEST) -> DataFrame:
@@ -122,6 +122,8 @@ def without_repeats(docs: DataFrame, smallest: int = SMALLEST, bits: int = BITS,
     spans = lost.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "length"))).alias("spans"))
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null and text is not null")
 
+    small_batches(docs.sparkSession)
+
     def rest(batches):
         for batch in batches:
             texts = []

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from edgejoin.functions.session import cut, partitions
-from edgejoin.llm.packed import shuffled
+from edgejoin.llm.packed import Step, shuffled
 from edgejoin.llm.text import mix, raw, span_hash, window_hash, word_bounds
 
 PASSAGE = 50
@@ -116,7 +116,7 @@ def repeated_phrases(docs: DataFrame) -> DataFrame:
         return {"letter": letter, "doc_id": doc[many], "row": text[many].view(np.int64), "word": word[many], "words": words[many]}
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null and text is not null")
-    return shuffled(source, _block, ["<u8", "<i8", "<u8", "<i4", "i1"], group, "letter bigint, doc_id bigint, row bigint, word int, words tinyint")
+    return shuffled(source, _block, [Step(["<u8", "<i8", "<u8", "<i4", "i1"], group)], "letter bigint, doc_id bigint, row bigint, word int, words tinyint")
 
 
 def strings_of(phrases: DataFrame) -> DataFrame:

@@ -11,13 +11,29 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 1 << 20
+#: What Spark sends to a Python worker at once; its default of 64 MB is held twice or more on either side of the pipe.
+BATCH_BYTES, _BATCH, _DEFAULT = 4 << 20, "spark.sql.execution.arrow.maxBytesPerBatch", 64 << 20
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _BASE_INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 U = np.uint64
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Bounds the batches of text by `BATCH_BYTES`, as rows of text have no size of their own; a session that set another bound keeps it."""
+    if spark.conf.get(_BATCH).rstrip("b") == str(_DEFAULT):
+        spark.conf.set(_BATCH, str(BATCH_BYTES))
+
+
+def small_side(df: DataFrame, most: int = 500_000) -> DataFrame:
+    """df as the side of a join that is broadcast where it has at most `most` short rows, so that texts on the other side stay
+    where they are; beyond that as it is, and both sides are shuffled."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 def raw(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Bytes of a string column and the offsets of its rows in them."""
     if column.null_count:
