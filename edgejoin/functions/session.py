@@ -15,7 +15,11 @@ def checkpoint_dir(spark: SparkSession) -> str:
     have = context._jsc.sc().getCheckpointDir()
     if have.isDefined():
         return have.get()
-    path = context.getConf().get("spark.checkpoint.dir") or os.path.join(tempfile.gettempdir(), "edgejoin-checkpoints")
+    path = context.getConf().get("spark.checkpoint.dir")
+    if not path:
+        if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        path = os.path.join(tempfile.gettempdir(), "edgejoin-checkpoints")
     context.setCheckpointDir(path)
     return context._jsc.sc().getCheckpointDir().get()
 
@@ -28,7 +32,17 @@ def cut(df: DataFrame) -> DataFrame:
     """
     path = f"{checkpoint_dir(df.sparkSession).rstrip('/')}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._cut_path = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Deletes the files of tables made by cut, from which nothing will be read any more; what was made of them must be cut itself."""
+    for df in tables:
+        jvm = df.sparkSession.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path(df._cut_path)
+        path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def partitions(spark: SparkSession) -> int:
