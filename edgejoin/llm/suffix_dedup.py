@@ -8,7 +8,7 @@ phrases and not bytes.
 
 Suffixes are sorted by a difference cover modulo 3: those at offsets 1 and 2 modulo 3 are named by the rank of their first
 three letters, the names form two strings a third as long, and the ranks of their suffixes, found the same way (or at once
-by prefix doubling in one task where at most `BASE` letters are left), order the sample. The other suffixes are ordered by
+by prefix doubling in one task once at most `BASE` letters are left), order the sample. The other suffixes are ordered by
 their letter and the rank of the next suffix, and merged. Neighbours in the order that share phrases repeat each other.
 
 A passage of `PASSAGE` words or more is always found; a run of phrases of fewer than `LEAST` words never counts, and what
@@ -22,14 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgejoin.functions.session import cut, partitions
+from edgejoin.functions.session import cut, forget, partitions
 from edgejoin.llm.packed import Step, shuffled
 from edgejoin.llm.text import mix, raw, span_hash, window_hash, word_bounds
 
 PASSAGE = 50
 K, SPAN = 5, 16
 LEAST = PASSAGE - K + 1 - 2 * (SPAN - 1) - 1 + K
-BASE = 4_000_000
+BASE = 250_000
 SCHEMA = "doc_id bigint, start_word int, words int, partner_doc_id bigint, partner_start_word int"
 U = np.uint64
 
@@ -120,9 +120,10 @@ def repeated_phrases(docs: DataFrame) -> DataFrame:
 
 
 def strings_of(phrases: DataFrame) -> DataFrame:
-    """string, offset, letter, doc_id, word, words, before: phrases that follow each other in a text are one string.
+    """string, offset, letter, doc_id, word, words, before, same_a, same_b, length: phrases that follow each other in a text are one string.
 
-    A string is known by a hash of its text's id, row and first word; `before` is the letter before, 0 at the start.
+    A string is known by a hash of its text's id, row and first word; `before` is the letter before, 0 at the start. Strings of
+    the same letters have the same 128 bits; `length` is a string's number of words.
     """
 
     def chain(table: pa.Table) -> pa.Table:
@@ -140,9 +141,12 @@ def strings_of(phrases: DataFrame) -> DataFrame:
         before = np.concatenate(([0], letter[:-1]))[: len(letter)]
         before[fresh] = 0
         offset = np.arange(len(doc)) - start[run] if len(doc) else np.empty(0, np.int64)
-        return pa.table({"string": name[run], "offset": offset.astype(np.int32), "letter": letter, "doc_id": doc, "word": word, "words": words, "before": before})
+        end = np.append(start[1:], len(doc))[: len(start)]
+        same = [span_of_words(mix(letter.view(U) + U(salt)), start, end).view(np.int64)[run] for salt in (0, 0x5851F42D4C957F2D)]
+        length = (word[end - 1] + words[end - 1] - word[start])[run] if len(doc) else words
+        return pa.table({"string": name[run], "offset": offset.astype(np.int32), "letter": letter, "doc_id": doc, "word": word, "words": words, "before": before, "same_a": same[0], "same_b": same[1], "length": length.astype(np.int32)})
 
-    schema = "string bigint, offset int, letter bigint, doc_id bigint, word int, words int, before bigint"
+    schema = "string bigint, offset int, letter bigint, doc_id bigint, word int, words int, before bigint, same_a bigint, same_b bigint, length int"
     wide = F.lit(partitions(phrases.sparkSession))
     return phrases.withColumn("bucket", F.pmod(F.xxhash64("doc_id"), wide).cast("int")).groupBy("bucket").applyInArrow(chain, schema)
 
@@ -194,13 +198,15 @@ def suffix_ranks(text: DataFrame, base: int = BASE) -> DataFrame:
     # Names of the triples of all suffixes: those of the sample make the next strings, and all serve the merge as a common order.
     names = cut(numbered(triples.select("a", "b", "c").distinct(), ["a", "b", "c"], "name"))
     named = cut(triples.join(names, ["a", "b", "c"]).select("string", "offset", "name"))
+    most = names.agg(F.max("name")).first()[0]
+    forget(triples, names)
     sample = named.where("offset % 3 <> 0").select((F.col("string") * 2 + F.col("offset") % 3 - 1).alias("string"), F.floor(F.col("offset") / 3).cast("int").alias("offset"), F.col("name").alias("letter"))
     below = suffix_ranks(sample, base)
     ranked = below.select(F.shiftright("string", 1).alias("string"), (F.col("offset") * 3 + F.col("string") % 2 + 1).cast("int").alias("offset"), "rank")
     joined = cut(named.join(ranked, ["string", "offset"], "left"))
+    forget(named)
     full = joined.select("string", "offset", "name", "rank", F.coalesce(F.lead("rank", 1).over(ahead), F.lit(0)).alias("r1"), F.coalesce(F.lead("rank", 2).over(ahead), F.lit(0)).alias("r2"))
     wide = partitions(full.sparkSession)
-    most = names.agg(F.max("name")).first()[0]
 
     def merge(table: pa.Table) -> pa.Table:
         s, o, name, rank, r1, r2 = (np.asarray(table.column(x)) for x in ("string", "offset", "name", "rank", "r1", "r2"))
@@ -238,6 +244,7 @@ def suffix_ranks(text: DataFrame, base: int = BASE) -> DataFrame:
 
     bucketed = full.withColumn("bucket", F.floor(F.col("name") * wide / (most + 1)).cast("int")).withColumn("rank", F.coalesce("rank", F.lit(0)))
     merged = cut(bucketed.groupBy("bucket").applyInArrow(merge, "string bigint, offset int, bucket int, place bigint"))
+    forget(joined)
     sizes = merged.groupBy("bucket").agg(F.count("*").alias("n"))
     before = sizes.select("bucket", F.coalesce(F.sum("n").over(Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))  # a row a bucket
     return merged.join(F.broadcast(before), "bucket").select("string", "offset", (F.col("before") + F.col("place") + 1).alias("rank"))
@@ -278,16 +285,22 @@ def passages(docs: DataFrame, least: int = LEAST, base: int = BASE) -> DataFrame
     """Every maximal run of phrases of at least `least` words that the next suffix in order repeats, for both sides.
 
     docs: doc_id, text; other columns are not read. Rows: doc_id, first word (from 0) and number of words of the run, and
-    where the same words stand in the partner. Each document with a passage of PASSAGE words that occurs again, in another
+    where the same words stand in the partner. Of strings of equal letters one is sorted, and the others have the whole of it as
+    their partner: copies cost a row and no suffixes. Each document with a passage of PASSAGE words that occurs again, in another
     document or its own, has a row. Null, empty and short texts have no phrases; rows with a null id are left out; rows
     equal in id and text are one document; of an empty table the result is empty.
     """
     hashed = cut(strings_of(repeated_phrases(docs)))
+    whole = hashed.where("offset = 0")
+    least_of = whole.groupBy("same_a", "same_b").agg(F.min(F.struct("string", "doc_id", "word")).alias("one"))
+    equal = whole.join(least_of, ["same_a", "same_b"]).where(F.col("string") != F.col("one.string")).where(F.col("length") >= least)
+    equal = equal.select("doc_id", "word", "length", F.col("one.doc_id").alias("to"), F.col("one.word").alias("at"))
+    equal = equal.union(equal.select("to", "at", "length", "doc_id", "word")).toDF(*(f.split()[0] for f in SCHEMA.split(", "))).distinct()
     # Small whole numbers leave room for a bit a level in the numbers of the strings below.
-    keys = numbered(hashed.select("string").distinct(), ["string"], "number")
-    letters = cut(hashed.join(keys, "string").drop("string").withColumnRenamed("number", "string"))
+    keys = numbered(least_of.select("one.string"), ["string"], "number")
+    letters = cut(hashed.drop("same_a", "same_b", "length").join(keys, "string").drop("string").withColumnRenamed("number", "string"))
     ranks = suffix_ranks(letters.select("string", "offset", "letter"), base)
-    return common_runs(neighbours(ranks.join(letters, ["string", "offset"]), letters.count()), letters, least)
+    return common_runs(neighbours(ranks.join(letters, ["string", "offset"]), letters.count()), letters, least).union(equal)
 
 
 def common_runs(pairs: DataFrame, letters: DataFrame, least: int) -> DataFrame:
