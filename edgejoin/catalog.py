@@ -128,11 +128,27 @@ def _tree(q: QueryGraph, g: LabeledGraph, heuristic: str = "rank"):
     return plan_spanning_tree(q, rank_query_vertices(q, freq), heuristic)
 
 
+def _triangle_tree_sql(first: str) -> str:
+    """The tree of a triangle: `first` chooses the vertex that adopts the other two, from the ranks r(q, f)."""
+    q = CATALOGUE["triangle"]
+    ranks = f"r AS (SELECT q, degree / freq AS f FROM ({_rank_sql(q)}))"
+    pairs = ", ".join(f"({a}, {b})" for a, b in q.edges)
+    return f"WITH {ranks}, e(a, b) AS (VALUES {pairs}), top AS ({first}) SELECT 1 AS ord, top.q AS q, r.q AS child FROM top JOIN r ON r.q <> top.q"
+
+
+#: What the drawings of the queries say, by hand: (ord, vertex, child) of the tree from vertex 1.
+_FIRST_TREES = {"triangle": "(1, 1, 2), (1, 1, 3)", "figure6": "(1, 1, 2), (2, 2, 3), (2, 2, 5), (3, 3, 4), (4, 5, 6)"}
+_TREES = {(p, "first"): f"SELECT * FROM (VALUES {rows}) t(ord, q, child)" for p, rows in _FIRST_TREES.items()}
+_TREES["triangle", "bfs"] = over("coline", _triangle_tree_sql("SELECT q FROM r ORDER BY f DESC, q LIMIT 1"))
+_TREES["triangle", "rank"] = over(
+    "coline", _triangle_tree_sql("SELECT CASE WHEN x.f >= y.f THEN x.q ELSE y.q END AS q FROM e JOIN r x ON x.q = a JOIN r y ON y.q = b ORDER BY x.f + y.f DESC, a, b LIMIT 1")
+)
+
 for _p in ("triangle", "figure6"):
     _q = CATALOGUE[_p]
     add(f"vertex_rank_{_p}", on("coline", lambda g, q=_q: rank_table(g.spark, q, g.vertices).withColumn("f", F.round("f", 9))), over("coline", _rank_sql(_q)))
     for _h in ("rank", "bfs", "first"):
-        add(f"spanning_tree_{_h}_{_p}", on("coline", lambda g, q=_q, h=_h: _tree(q, g, h).table(g.spark)))
+        add(f"spanning_tree_{_h}_{_p}", on("coline", lambda g, q=_q, h=_h: _tree(q, g, h).table(g.spark)), _TREES.get((_p, _h)))
     add(f"join_order_{_p}", on("coline", lambda g, q=_q: join_order_table(g.spark, q, plan_match(q, g).steps)))
     add(f"explain_{_p}", on("coline", lambda g, q=_q: explain_match(q, g)))
 
@@ -143,9 +159,10 @@ def _static_sql(q: QueryGraph) -> str:
     return " UNION ALL ".join(f"SELECT {u} AS q, id AS v FROM degrees WHERE label = '{label}' AND degree >= {q.degree(u)}" for u, label in q.labels.items())
 
 
-def refine_sql(q: QueryGraph, rounds: int, low_conn: int = 1) -> str:
-    """The static candidates and so many simultaneous rounds, unrolled."""
+def refine_sql(q: QueryGraph, rounds: int, low_conn: int = 1, only: tuple[tuple[int, int], ...] | None = None) -> str:
+    """The static candidates and so many simultaneous rounds, unrolled; `only` some edges prune."""
     kept, edges = q.without_low_connectivity(low_conn)
+    edges = tuple(e for e in edges if only is None or e in only)
     near = ", ".join(f"({a}, {b})" for e in edges for a, b in (e, e[::-1]))
     text = f"WITH {_DEGREES}, c0 AS ({_static_sql(q)})"
     if edges:
@@ -183,13 +200,20 @@ for _p in ("triangle", "square", "figure6"):
     for _k in (1, 2, 3):
         add(f"refine_round{_k}_{_p}", on("coline_discount", lambda g, q=_q, k=_k: _refined(q, g, k)), over("coline_discount", refine_sql(_q, _k) + f" SELECT q, v FROM c{_k}"))
 _q = CATALOGUE["triangle"]
-# The tenth round and the eleventh are equal there: the fixpoint.
-add("refine_fixpoint_triangle", on("coline_discount", lambda g: _refined(CATALOGUE["triangle"], g, None)), over("coline_discount", refine_sql(_q, 10) + " SELECT q, v FROM c10"))
-add("refine_sequential_triangle", on("coline_discount", lambda g: _refined(CATALOGUE["triangle"], g, None, sweep="sequential")), over("coline_discount", refine_sql(_q, 10) + " SELECT q, v FROM c10"))
+#: Rounds after which the oracle takes the candidates to be the fixpoint; at sf0.01 the thirteenth and the twelfth are equal.
+_ENOUGH = 20
+_fixpoint = over("coline_discount", refine_sql(_q, _ENOUGH) + f" SELECT q, v FROM c{_ENOUGH}")
+add("refine_fixpoint_triangle", on("coline_discount", lambda g: _refined(CATALOGUE["triangle"], g, None)), _fixpoint)
+add("refine_sequential_triangle", on("coline_discount", lambda g: _refined(CATALOGUE["triangle"], g, None, sweep="sequential")), _fixpoint)
 add("init_candidates_rank_figure6", on("coline_discount", lambda g: C.long_form(CATALOGUE["figure6"], C.initialize_candidates(CATALOGUE["figure6"], g, _tree(CATALOGUE["figure6"], g)))))
 for _low in (0, 1, 2):
     add(f"low_connectivity_{_low}_figure6", on("coline_discount", lambda g, low=_low: _refined(CATALOGUE["figure6"], g, 2, low)), over("coline_discount", refine_sql(CATALOGUE["figure6"], 2, _low) + (" SELECT q, v FROM c2" if CATALOGUE["figure6"].without_low_connectivity(_low)[1] else " SELECT q, v FROM c0")))
-add("refine_tree_edges_square", on("coline_discount", lambda g: _refined(CATALOGUE["square"], g, 2, edges=((1, 2), (1, 4), (2, 3)))))
+_TREE_EDGES = ((1, 2), (1, 4), (2, 3))
+add(
+    "refine_tree_edges_square",
+    on("coline_discount", lambda g: _refined(CATALOGUE["square"], g, 2, edges=_TREE_EDGES)),
+    over("coline_discount", refine_sql(CATALOGUE["square"], 2, only=_TREE_EDGES) + " SELECT q, v FROM c2"),
+)
 
 
 def _trace(q: QueryGraph, g: LabeledGraph) -> DataFrame:
@@ -237,8 +261,16 @@ _matching("match_directed_brand3", "coline_directed", BRAND3)
 for _p in ("edge", "triangle", "square", "tailed_triangle"):
     _matching(f"match_peer_{_p}", "peer", CATALOGUE[_p])
     _matching(f"match_contact_{_p}", "contact", CATALOGUE[_p])
-_matching("match_trade_local4", "trade", TRADE4)
-_matching("match_trade_local5", "trade", TRADE5)
+# The same mappings as typed joins of the tables that the view is made of.
+_LOCAL4 = """
+  FROM customer JOIN orders ON o_custkey = c_custkey JOIN (SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem) w ON w.l_orderkey = o_orderkey
+  JOIN supplier ON s_suppkey = w.l_suppkey AND s_nationkey = c_nationkey"""
+_LOCAL5 = f"""{_LOCAL4}
+  JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) x ON x.l_orderkey = o_orderkey
+  JOIN (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem) y ON y.l_partkey = x.l_partkey AND y.l_suppkey = s_suppkey"""
+_u = "SELECT {s} + c_custkey AS u1, 2 * {s} + o_orderkey AS u2, 4 * {s} + s_suppkey AS u3, 5 * {s} + c_nationkey AS u4".format(s=1_000_000_000_000)
+add("match_trade_local4", on("trade", lambda g: match(TRADE4, g)), _u + _LOCAL4)
+add("match_trade_local5", on("trade", lambda g: match(TRADE5, g)), _u + f", 3 * {1_000_000_000_000} + x.l_partkey AS u5" + _LOCAL5)
 _matching("match_dialog_user_assistant_user", "dialog", TALK3)
 _matching("match_dialog_system_user_assistant", "dialog", TALK_SYSTEM)
 _matching("homomorphic_path3", "coline_discount", CATALOGUE["path3"], semantics="homomorphism")
@@ -287,7 +319,11 @@ for _b, _run in BASELINES.items():
 for _b, _search in SEARCHES.items():
     add(f"recursive_calls_{_b}_square", on("coline_discount", lambda g, b=_b, search=_search: g.spark.createDataFrame([(b, calls_of(search(CATALOGUE["square"], g)))], "method string, calls bigint")))
 add("quicksi_order_square", on("coline_discount", lambda g: join_order_table(g.spark, CATALOGUE["square"], quicksi_order(CATALOGUE["square"], g))))
-add("star_cover_figure6", on("coline_discount", lambda g: g.spark.createDataFrame([(i, r, x) for i, (r, leaves) in enumerate(stars(CATALOGUE["figure6"])) for x in leaves], "star int, root int, leaf int")))
+add(
+    "star_cover_figure6",
+    on("coline_discount", lambda g: g.spark.createDataFrame([(i, r, x) for i, (r, leaves) in enumerate(stars(CATALOGUE["figure6"])) for x in leaves], "star int, root int, leaf int")),
+    "SELECT * FROM (VALUES (0, 5, 2), (0, 5, 3), (0, 5, 4), (0, 5, 6), (1, 2, 1), (1, 2, 3), (2, 3, 4)) t(star, root, leaf)",
+)
 
 # ---- measures and primitives
 
