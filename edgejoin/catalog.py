@@ -255,6 +255,9 @@ def _matching(name: str, view: str, q: QueryGraph, **options) -> None:
 
 for _p, _q in CATALOGUE.items():
     _matching(f"match_{_p}", "coline_discount" if _p in ("star3", "oct6x12") else "coline", _q)
+for _p in ("triangle", "square", "figure6"):
+    # The whole filter, whatever the planner expects of it.
+    _matching(f"match_filtered_{_p}", "coline_discount", CATALOGUE[_p], init="tree", rounds=3)
 for _p, _q in DIRECTED.items():
     _matching(f"match_directed_{_p}", "coline_directed10", _q)
 _matching("match_directed_brand3", "coline_directed", BRAND3)

@@ -67,8 +67,8 @@ def some(q: QueryGraph) -> Column:
 def static_candidates(q: QueryGraph, g: LabeledGraph, use_in_degree: bool = False) -> DataFrame:
     """Equal label, and no smaller a degree than the query vertex has; for a directed graph, optionally in-degrees as well."""
     least = min(q.degree(v) for v in q.vertices)
-    v = g.vertices.where(F.col("label").isin(sorted(set(q.labels.values()))))
-    v = v.join(degrees(g), "id") if least or len(q.labels) > 1 else v.withColumn("degree", lit(0))
+    wanted = F.col("label").isin(sorted(set(q.labels.values())))
+    v = g.sized_vertices().where(wanted) if least or len(q.labels) > 1 else g.vertices.where(wanted).withColumn("degree", lit(0))
     inward = g.directed and use_in_degree
     if inward:
         v = v.join(degrees(g, "in").withColumnRenamed("degree", "in_degree"), "id")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgejoin.functions.session import cut
@@ -42,16 +42,32 @@ def candidate_edge_table(ce: DataFrame) -> DataFrame:
     return exclusive_sum(ce.groupBy("qe", "src").agg(F.count("*").alias("cnt")), "qe", "src", "cnt", "start").select("qe", "src", "start", "cnt")
 
 
+def static_edges(q: QueryGraph, g: LabeledGraph) -> dict[int, DataFrame]:
+    """src, dst of the data edges whose ends have the labels and degrees for each query edge: tests at the scan, without a join."""
+    edges = g.named_edges()
+    return {e: edges.where(static_test(q, a, b)).select("src", "dst") for e, (a, b) in enumerate(q.edges)}
+
+
+def static_test(q: QueryGraph, a: int, b: int) -> Column:
+    ends = ((F.col(f"{end}_label") == q.labels[u]) & (F.col(f"{end}_degree") >= q.degree(u)) for end, u in (("src", a), ("dst", b)))
+    return next(ends) & next(ends)
+
+
+def edges_of(ce: DataFrame | dict[int, DataFrame], e: int) -> DataFrame:
+    """src, dst of the candidate edges of query edge e, of one table for all or of a table each."""
+    return ce[e] if isinstance(ce, dict) else ce.where(F.col("qe") == e)
+
+
 def seed(q: QueryGraph, ce: DataFrame, step: JoinStep) -> DataFrame:
     a, b = q.edges[step.edge]
-    return ce.where(F.col("qe") == step.edge).select(F.col("src").alias(f"u{a}"), F.col("dst").alias(f"u{b}"))
+    return edges_of(ce, step.edge).select(F.col("src").alias(f"u{a}"), F.col("dst").alias(f"u{b}"))
 
 
 def expand(q: QueryGraph, partials: DataFrame, ce: DataFrame, step: JoinStep, visited: list[int], semantics: str = "isomorphism") -> DataFrame:
     """Adds the new vertex of the step; only vertices of its own label can collide with it."""
     a, _ = q.edges[step.edge]
     known, new = ("src", "dst") if step.known == a else ("dst", "src")
-    side = ce.where(F.col("qe") == step.edge).select(F.col(known).alias(f"u{step.known}"), F.col(new).alias(f"u{step.new}"))
+    side = edges_of(ce, step.edge).select(F.col(known).alias(f"u{step.known}"), F.col(new).alias(f"u{step.new}"))
     out = partials.join(side, f"u{step.known}")
     if semantics != "homomorphism":
         for v in visited:
@@ -63,7 +79,7 @@ def expand(q: QueryGraph, partials: DataFrame, ce: DataFrame, step: JoinStep, vi
 def close_cycle(q: QueryGraph, partials: DataFrame, ce: DataFrame, step: JoinStep) -> DataFrame:
     """Keeps the partial matches whose two visited ends are joined by a candidate edge."""
     a, b = q.edges[step.edge]
-    side = ce.where(F.col("qe") == step.edge).select(F.col("src").alias(f"u{a}"), F.col("dst").alias(f"u{b}"))
+    side = edges_of(ce, step.edge).select(F.col("src").alias(f"u{a}"), F.col("dst").alias(f"u{b}"))
     return partials.join(side, [f"u{a}", f"u{b}"], "left_semi")
 
 

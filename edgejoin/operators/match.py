@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql import types as T
 from edgejoin.functions.session import cut
 from edgejoin.operators import candidates as C
 from edgejoin.operators import joining as J
-from edgejoin.plans.planning import JoinStep, TreePlan, label_frequencies, plan_join_order, plan_spanning_tree, rank_query_vertices
+from edgejoin.plans.planning import JoinStep, TreePlan, expected_partials, plan_join_order, plan_spanning_tree, rank_query_vertices
 from edgejoin.plans.query import QueryGraph, low_connectivity_threshold
 from edgejoin.sources.graph import LabeledGraph, prune_by_label_pairs
 
@@ -29,6 +30,12 @@ class MatchPlan:
     counts: dict[int, int]
     steps: list[JoinStep]
     trace: list[tuple[str, int, int]]
+    sides: dict[int, DataFrame] | None = None
+
+    @property
+    def joined(self) -> DataFrame | dict[int, DataFrame]:
+        """The candidate edges in the form that is best joined."""
+        return self.sides or self.candidate_edges
 
 
 def schema_of(q: QueryGraph) -> T.StructType:
@@ -36,21 +43,38 @@ def schema_of(q: QueryGraph) -> T.StructType:
 
 
 def plan_match(
-    q: QueryGraph, g: LabeledGraph, *, init: str = "tree", rounds: int | None = 3, low_conn: int | str = 1, sweep: str = "simultaneous",
+    q: QueryGraph, g: LabeledGraph, *, init: str = "auto", rounds: int | None | str = "auto", low_conn: int | str = 1, sweep: str = "simultaneous",
     order: str = "cyclefirst", tree: str = "rank", min_yield: float = 0.0, prune_labels: bool = True, init_adj: str = "tree", traced: bool = False,
 ) -> MatchPlan | None:
-    """Runs the filtering phase; None if a label of the query is absent or a query edge has no candidate edge."""
+    """Runs the filtering phase; None if a label of the query is absent or a query edge has no candidate edge.
+
+    With init and rounds left at auto, labels and degrees are tested first, and the rest of the filter, the tree and three
+    rounds of refinement, runs only if more partial matches are expected of what passes than rows that the filter would go through.
+    """
     if q.directed != g.directed:
         raise ValueError("query and graph must agree on direction")
-    freq = {r[0]: r[1] for r in label_frequencies(g.vertices, sorted(set(q.labels.values()))).collect()}
+    found = static_counts(q, g)
+    freq = {label: n for label, (n, _) in found.items()}
     if any(label not in freq for label in q.labels.values()):
         return None
     rank = rank_query_vertices(q, freq)
     tree_plan = plan_spanning_tree(q, rank, tree)
+    if init == "auto" and rounds == "auto" and q.edges and not traced and min_yield == 0:
+        tests = [F.count(F.when(J.static_test(q, a, b), 1)).alias(str(e)) for e, (a, b) in enumerate(q.edges)]
+        counts = dict(enumerate(g.named_edges().agg(*tests).first()))
+        if not all(counts.values()):
+            return None
+        steps = plan_join_order(q, counts, order, rank)
+        passes = len(tree_plan.order) + 3
+        if expected_partials(q, steps, counts, {u: found[label][1][u] for u, label in q.labels.items()}) <= passes * sum(counts.values()):
+            sides = J.static_edges(q, g)
+            ce = reduce(DataFrame.union, (rows.select(F.lit(e).alias("qe"), "src", "dst") for e, rows in sides.items()))
+            return MatchPlan(q, g, rank, tree_plan, C.static_candidates(q, g), ce, counts, steps, [], sides)
+    init, rounds = ("tree" if init == "auto" else init), (3 if rounds == "auto" else rounds)
     small = prune_by_label_pairs(g, q) if prune_labels else g
     # Degrees are of the whole graph; the rest needs the pruned edges alone.
     static = cut(C.static_candidates(q, g))
-    work = LabeledGraph(g.vertices, cut(small.edges), g.directed)
+    work = LabeledGraph(g.vertices, small.edges if g.named is not None else cut(small.edges), g.directed)
     trace = [("static", 0, C.candidate_total(q, static))] if traced else []
     if init == "static" or len(q.labels) == 1:
         cand = static
@@ -74,6 +98,13 @@ def plan_match(
     return MatchPlan(q, work, rank, tree_plan, cand, ce, counts, plan_join_order(q, counts, order, rank), trace)
 
 
+def static_counts(q: QueryGraph, g: LabeledGraph) -> dict[str, tuple[int, dict[int, int]]]:
+    """For each label of the query that the graph has: its vertices, and how many of them have the degree of each query vertex."""
+    rows = g.sized_vertices().where(F.col("label").isin(sorted(set(q.labels.values())))).groupBy("label")
+    fit = [F.count(F.when((F.col("label") == label) & (F.col("degree") >= q.degree(u)), 1)).alias(f"u{u}") for u, label in q.labels.items()]
+    return {r["label"]: (r["n"], {u: r[f"u{u}"] for u in q.vertices}) for r in rows.agg(F.count("*").alias("n"), *fit).collect()}
+
+
 def match(q: QueryGraph, g: LabeledGraph, *, semantics: str = "isomorphism", limit: int | None = None, **options) -> DataFrame:
     """Every match as a row u1 ... un.
 
@@ -82,7 +113,7 @@ def match(q: QueryGraph, g: LabeledGraph, *, semantics: str = "isomorphism", lim
     its degree once, so the degree test is left out for it.
     """
     if semantics == "homomorphism":
-        plan = plan_match(q, LabeledGraph(g.vertices, g.edges, g.directed), **{**options, "init": "static"}) if not _needs_loose(q) else _loose_plan(q, g, options)
+        plan = plan_match(q, g, **{**options, "init": "static"}) if not _needs_loose(q) else _loose_plan(q, g, options)
     else:
         plan = plan_match(q, g, **options)
     if plan is None:
@@ -90,7 +121,7 @@ def match(q: QueryGraph, g: LabeledGraph, *, semantics: str = "isomorphism", lim
     if not q.edges:
         out = plan.candidates.select(F.col("v").alias(f"u{q.vertices[0]}"))
     else:
-        out = J.join_candidate_edges(q, plan.candidate_edges, plan.steps, semantics)
+        out = J.join_candidate_edges(q, plan.joined, plan.steps, semantics)
     if semantics == "induced":
         out = induced_only(q, g, out)
     return out if limit is None else out.limit(limit)
@@ -165,7 +196,7 @@ def count_matches(q: QueryGraph, g: LabeledGraph, **options) -> int:
                 rows = rows.join(counts, f"u{other}")
                 product = product * F.col(f"n{leaf}")
             return int(rows.agg(F.sum(product)).first()[0] or 0)
-    return J.join_candidate_edges(q, plan.candidate_edges, plan.steps).count()
+    return J.join_candidate_edges(q, plan.joined, plan.steps).count()
 
 
 def has_match(q: QueryGraph, g: LabeledGraph, **options) -> bool:
@@ -174,7 +205,7 @@ def has_match(q: QueryGraph, g: LabeledGraph, **options) -> bool:
 
 def partial_trace(plan: MatchPlan) -> list[tuple[int, int, str, int]]:
     """step, qe, kind and the number of partial matches after each join step."""
-    return [(s.step, s.edge, s.kind, J.join_candidate_edges(plan.query, plan.candidate_edges, plan.steps, upto=i + 1).count()) for i, s in enumerate(plan.steps)]
+    return [(s.step, s.edge, s.kind, J.join_candidate_edges(plan.query, plan.joined, plan.steps, upto=i + 1).count()) for i, s in enumerate(plan.steps)]
 
 
 def explain_match(q: QueryGraph, g: LabeledGraph, **options) -> DataFrame:
@@ -192,13 +223,13 @@ def match_in_waves(q: QueryGraph, g: LabeledGraph, waves: int, path: str, **opti
     plan = plan_match(q, g, **options)
     if plan is None or not q.edges:
         return match(q, g, **options)
-    first = J.seed(q, plan.candidate_edges, plan.steps[0])
+    first = J.seed(q, plan.joined, plan.steps[0])
     for wave in range(waves):
         target = f"{path.rstrip('/')}/wave={wave}"
         if _written(g, target):
             continue
         part = first.where(F.pmod(F.xxhash64(*first.columns), F.lit(waves)) == wave)
-        J.join_candidate_edges(q, plan.candidate_edges, plan.steps, seeds=part).write.mode("overwrite").parquet(target)
+        J.join_candidate_edges(q, plan.joined, plan.steps, seeds=part).write.mode("overwrite").parquet(target)
     return g.spark.read.schema(schema_of(q)).parquet(*(f"{path.rstrip('/')}/wave={w}" for w in range(waves)))
 
 

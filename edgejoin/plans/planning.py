@@ -135,5 +135,20 @@ def plan_join_order(q: QueryGraph, counts: dict[int, int], rule: str = "cyclefir
     return steps
 
 
+def expected_partials(q: QueryGraph, steps: list[JoinStep], edges: dict[int, int], vertices: dict[int, int]) -> float:
+    """Partial matches of all steps together, as if candidate edges were spread evenly and independently over candidate vertices."""
+    rows = total = 0.0
+    for s in steps:
+        a, b = q.edges[s.edge]
+        if s.kind == "seed":
+            rows = edges[s.edge]
+        elif s.kind == "expand":
+            rows *= edges[s.edge] / max(1, vertices[s.known])
+        else:
+            rows *= edges[s.edge] / max(1, vertices[a] * vertices[b])
+        total += rows
+    return total
+
+
 def join_order_table(spark: SparkSession, q: QueryGraph, steps: list[JoinStep]) -> DataFrame:
     return spark.createDataFrame([(s.step, s.edge, q.edges[s.edge][0], q.edges[s.edge][1], s.kind) for s in steps], "step int, qe int, a int, b int, kind string")

@@ -12,11 +12,17 @@ from edgejoin.functions.session import cut
 
 @dataclass(frozen=True)
 class LabeledGraph:
-    """vertices (id, label) and edges (src, dst). An undirected graph holds each edge in both orientations."""
+    """vertices (id, label) and edges (src, dst). An undirected graph holds each edge in both orientations.
+
+    sized and named are what `kept` has written beside them: vertices with their degree, and edges with the label and degree
+    of either end, on which labels and degrees are tests at the scan and need no join.
+    """
 
     vertices: DataFrame
     edges: DataFrame
     directed: bool = False
+    sized: DataFrame | None = None
+    named: DataFrame | None = None
 
     @property
     def spark(self) -> SparkSession:
@@ -35,7 +41,22 @@ class LabeledGraph:
 
     def kept(self) -> LabeledGraph:
         """The same graph read from reliable storage, so that a view's joins run once for all passes over it."""
-        return LabeledGraph(cut(self.vertices), cut(self.edges), self.directed)
+        bare = LabeledGraph(cut(self.vertices), cut(self.edges), self.directed)
+        sized = cut(bare.sized_vertices())
+        half = LabeledGraph(bare.vertices, bare.edges, self.directed, sized)
+        return LabeledGraph(bare.vertices, bare.edges, self.directed, sized, cut(half.named_edges().sortWithinPartitions("src_label", "dst_label")))
+
+    def sized_vertices(self) -> DataFrame:
+        """id, label, degree."""
+        return self.sized if self.sized is not None else self.vertices.join(degrees(self), "id")
+
+    def named_edges(self) -> DataFrame:
+        """src, dst, and the label and degree of both."""
+        if self.named is not None:
+            return self.named
+        v = self.sized_vertices()
+        side = lambda end: v.select(F.col("id").alias(end), F.col("label").alias(f"{end}_label"), F.col("degree").alias(f"{end}_degree"))
+        return self.edges.join(side("src"), "src").join(side("dst"), "dst").select("src", "dst", "src_label", "src_degree", "dst_label", "dst_degree")
 
     def validate(self) -> None:
         """Raises ValueError if ids repeat or are null, endpoints are unknown, edges loop or repeat, or an orientation lacks."""
@@ -79,6 +100,11 @@ def prune_by_label_pairs(g: LabeledGraph, q) -> LabeledGraph:
     if not g.directed:
         wanted |= {(b, a) for a, b in wanted}
     v = g.vertices.where(F.col("label").isin(sorted(set(q.labels.values()))))
+    if g.named is not None:
+        some = F.lit(False)
+        for a, b in sorted(wanted):
+            some = some | ((F.col("src_label") == a) & (F.col("dst_label") == b))
+        return LabeledGraph(v, g.named.where(some).select("src", "dst"), g.directed)
     pairs = F.broadcast(g.spark.createDataFrame(sorted(wanted) or [("", "")], "src_label string, dst_label string"))
     named = g.edges.join(v.select(F.col("id").alias("src"), F.col("label").alias("src_label")), "src").join(v.select(F.col("id").alias("dst"), F.col("label").alias("dst_label")), "dst")
     return LabeledGraph(v, named.join(pairs, ["src_label", "dst_label"], "left_semi").select("src", "dst"), g.directed)
