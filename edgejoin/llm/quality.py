@@ -170,7 +170,7 @@ def fit(texts: list[str], grades: np.ndarray, rounds: int = ROUNDS, rate: float
     kept, column = np.unique(column, return_inverse=True)
     names = names[kept]
     classes = len(bounds) + 1
-    mean = np.bincount(length[row[once]] * len(names) + column[once], weights=value[once], minlength=classes * len(names)).reshape(classes, len(names))
+    mean = np.bincount(length[row[once]] * len(names) + column[once], weights=value[once], minlength=classes * len(names)).astype(np.float64).reshape(classes, len(names))
     mean /= np.maximum(1, np.bincount(length, minlength=classes))[:, None]
     w, own = np.zeros(len(names)), np.zeros(classes)
     share = np.clip([(grades >= g).mean() for g in levels], 0.01, 0.99)

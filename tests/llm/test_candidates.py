@@ -103,3 +103,10 @@ def test_a_trained_model_takes_odd_texts(spark):
     assert len(rows) == 7 and all(0 <= r.tail_probability <= r.expected_grade <= 2 for r in rows)
     by = {r.doc_id: r for r in rows}
     assert by[1].score > by[2].score and by[3].score == by[4].score == 0.0 and by[1].keep and not by[2].keep
+
+
+def test_grades_that_no_word_tells_apart_are_scored_by_their_share():
+    rng = random.Random(17)
+    model = quality.fit([prose(rng, 30) for _ in range(30)], np.array([2] * 20 + [0] * 10))
+    assert not model.weights.any() and (np.diff(model.thresholds) > 0).all()
+    assert model.tails(np.array([model.score(prose(rng, 30))]))[0, 1] > 0.5
