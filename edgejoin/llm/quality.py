@@ -42,16 +42,23 @@ SHARED = 20.0
 #: Weights are whole numbers of 1 / UNIT, so that sums do not depend on the order of words.
 UNIT = 1 << 16
 SCHEMA = "doc_id bigint, score double, expected_grade double, tail_probability double, keep boolean"
+_STOPS = frozenset(".,;:!?")
 _CLASSES = (re.compile(r"[^\W\d_]+"), re.compile(r"\d+"))
 
 
-def features(word: str) -> tuple[int, ...]:
+def shape_of(word: str) -> str:
+    """Runs of letters as one a, or A if they are several capitals, runs of digits as one 9, the rest as it is."""
+    body, stop = (word[:-1], word[-1]) if word[-1:] in _STOPS else (word, "")
+    if body.isalpha():  # most words; the expressions take several times as long
+        return ("A" if len(body) > 1 and body.isupper() else "a") + stop
+    return _CLASSES[1].sub("9", _CLASSES[0].sub(lambda m: "A" if m[0].isupper() and len(m[0]) > 1 else "a", word))
+
+
+def features(word: str, hashed=xxhash.xxh32_intdigest) -> tuple[int, ...]:
     """Hashed features of one word: two that count once a document, then two that count by their share of it."""
-    lower = word.lower()
-    core = lower.strip(".,;:!?\"'()[]|")
-    shape = _CLASSES[1].sub("9", _CLASSES[0].sub(lambda m: "A" if m[0].isupper() and len(m[0]) > 1 else "a", word))
-    named = ("w " + core, "b " + core[:5], "e " + core[-3:], "s " + shape[:12])
-    return tuple(xxhash.xxh32_intdigest(x) & (WIDTH - 1) for x in named)
+    core = word.lower().strip(".,;:!?\"'()[]|")
+    most = WIDTH - 1
+    return hashed("w " + core) & most, hashed("b " + core[:5]) & most, hashed("e " + core[-3:]) & most, hashed("s " + shape_of(word)[:12]) & most
 
 
 def repetition(distinct: int, total: int) -> int:
@@ -65,6 +72,7 @@ class OrdinalModel:
     def __init__(self, weights: np.ndarray, thresholds: np.ndarray, bounds: np.ndarray, offsets: np.ndarray):
         self.weights, self.thresholds = weights, thresholds
         self.bounds, self.offsets = bounds.tolist(), offsets.tolist()
+        self.whole = array("q", np.asarray(weights, np.int64).tobytes())  # gives plain numbers
         self.known: dict[str, tuple[int, int]] = {}
 
     def score(self, text: str) -> float:
@@ -74,15 +82,15 @@ class OrdinalModel:
             return 0.0
         if len(self.known) > MOST_WORDS:
             self.known.clear()
-        known, once, shared, weights = self.known, 0, 0, self.weights
+        known, once, shared, weights = self.known, 0, 0, self.whole
         for word in words:
             x = known.get(word)
             if x is None:
                 a, b, c, d = features(word)
-                x = known[word] = int(weights[a]) + int(weights[b]), int(weights[c]) + int(weights[d])
+                x = known[word] = weights[a] + weights[b], weights[c] + weights[d]
             once += x[0]
             shared += x[1]
-        return (self.offsets[bisect_right(self.bounds, len(words))] + ONCE * once + int(weights[repetition(len(words), len(all_words))]) + shared * SHARED / len(words)) / UNIT
+        return (self.offsets[bisect_right(self.bounds, len(words))] + ONCE * once + weights[repetition(len(words), len(all_words))] + shared * SHARED / len(words)) / UNIT
 
     def tails(self, scores: np.ndarray) -> np.ndarray:
         """Probability of each grade from 1 up or better."""
